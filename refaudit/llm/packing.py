@@ -19,6 +19,7 @@ more full pieces. An empty table gives no piece. Other columns are ignored.
 
 from __future__ import annotations
 
+import functools
 import os
 import zlib
 from collections.abc import Iterator
@@ -32,42 +33,103 @@ from refaudit.llm.words import WordTable, blocks
 
 END_ID = 1
 LONGEST = 2048
+#: Distinct chunks remembered by a worker before its table starts anew.
+CHUNKS = 500_000
 #: sequence_id = bucket * BUCKET_SPAN + number.
 BUCKET_SPAN = 1 << 56
 PIECES = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, ids array<int>"
 
 
 class ChunkTokenizer:
-    """ids of whole texts, by a table of the chunks seen so far."""
+    """ids of whole texts, by a table of the chunks seen so far.
 
-    def __init__(self, path: str):
+    The vocabulary ignores case, so chunks are told apart after lower-casing A-Z. A chunk of letters
+    is one pre-token, and each pre-token ends with a vocabulary entry that carries the end mark; so
+    new letter chunks are encoded many at a time and cut at those entries. A full stop or comma
+    behind letters is a pre-token of its own. Every other chunk is encoded by itself.
+    """
+
+    #: Letter chunks encoded in one call.
+    JOINED = 1000
+    TAILS = (ord("."), ord(","))
+
+    def __init__(self, path: str, limit: int = CHUNKS):
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
-        self.table = WordTable(self._describe)
+        vocabulary = self.tokenizer.get_vocab()
+        self.closes = np.zeros(1 + max(vocabulary.values()), bool)
+        self.closes[[i for entry, i in vocabulary.items() if entry.endswith("</w>")]] = True
+        self.tail_ids = {t: self.tokenizer.encode(chr(t), add_special_tokens=False).ids for t in self.TAILS}
+        self.table = WordTable(self._describe, limit)
         self._clear()
 
     def _clear(self) -> None:
         self.flat, self.fill = np.empty(1 << 16, np.uint32), 0
+        self.stems: dict[str, tuple[int, int]] = {}
+
+    def _store(self, ids: np.ndarray) -> int:
+        """Place of `ids` in the flat store."""
+        at, self.fill = self.fill, self.fill + len(ids)
+        if self.fill > len(self.flat):
+            self.flat = np.concatenate([self.flat[:at], np.empty(self.fill + len(self.flat), np.uint32)])
+        self.flat[at : self.fill] = ids
+        return at
+
+    def _encode_each(self, texts: list[str]) -> list[list[int]]:
+        return [e.ids for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
+
+    def _learn(self, stems: list[str]) -> None:
+        for k in range(0, len(stems), self.JOINED):
+            part = stems[k : k + self.JOINED]
+            ids = np.array(self.tokenizer.encode(" ".join(part), add_special_tokens=False).ids, np.uint32)
+            stops = np.flatnonzero(self.closes[ids]) + 1
+            if len(stops) == len(part):
+                at, sizes = self._store(ids), np.diff(stops, prepend=0)
+                self.stems.update(zip(part, zip((at + stops - sizes).tolist(), sizes.tolist(), strict=True), strict=True))
+            else:  # a letter that lower-cases to something else
+                for stem, own in zip(part, self._encode_each(part), strict=True):
+                    self.stems[stem] = self._store(np.array(own, np.uint32)), len(own)
+
+    def _stem(self, text: str, word: bytes) -> str | None:
+        """The letters of a chunk that is a pre-token with or without a tail, else None."""
+        stem = text[:-1] if word[-1] in self.TAILS else text
+        # Some capital letters lower-case to a letter and a mark, which a tail would join.
+        return stem if stem.isalpha() and (word.isascii() or stem.lower().isalpha()) else None
 
     def _describe(self, words: list[bytes]) -> np.ndarray:
         if self.table.used == 0:
             self._clear()
-        coded = [e.ids for e in self.tokenizer.encode_batch([w.decode("utf-8", "surrogatepass") for w in words], add_special_tokens=False)]
-        sizes = np.fromiter(map(len, coded), np.int64, len(coded))
-        total = int(sizes.sum())
-        if self.fill + total > len(self.flat):
-            self.flat = np.concatenate([self.flat[: self.fill], np.empty(self.fill + 2 * total, np.uint32)])
-        self.flat[self.fill : self.fill + total] = np.fromiter((i for ids in coded for i in ids), np.uint32, total)
-        starts = self.fill + np.cumsum(sizes) - sizes
-        self.fill += total
-        return np.stack([starts, sizes], axis=1)
+        texts = [w.decode("utf-8", "surrogatepass") for w in words]
+        stems = list(map(self._stem, texts, words))
+        self._learn([s for s in dict.fromkeys(stems) if s is not None and s not in self.stems])
+        known = self.stems
+        out = np.array([(0, 0) if s is None else known[s] for s in stems], np.int64).reshape(-1, 2)
+        odd = [i for i, s in enumerate(stems) if s is None]
+        for i, ids in zip(odd, self._encode_each([texts[i] for i in odd]), strict=True):
+            out[i] = self._store(np.array(ids, np.uint32)), len(ids)
+        lasts = np.fromiter((w[-1] for w in words), np.uint8, len(words))
+        lasts[odd] = 0
+        for byte, tail in self.tail_ids.items():
+            at = np.flatnonzero(lasts == byte)
+            starts, sizes = out[at, 0], out[at, 1]
+            grown = sizes + len(tail)
+            ends = np.cumsum(grown)
+            block = np.empty(int(grown.sum()), np.uint32)
+            tails = (ends[:, None] - len(tail) + np.arange(len(tail))).ravel()
+            body = np.ones(len(block), bool)
+            body[tails] = False
+            block[tails] = np.tile(np.array(tail, np.uint32), len(at))
+            first = np.cumsum(sizes) - sizes
+            block[body] = self.flat[np.arange(int(sizes.sum())) + np.repeat(starts - first, sizes)]
+            out[at, 0], out[at, 1] = self._store(block) + ends - grown, grown
+        return out
 
     def encode_documents(self, texts: list, end_id: int = END_ID) -> Iterator[np.ndarray]:
         """For each text its ids and the end id, as unsigned 32-bit integers."""
         for _, raw in blocks(texts):
-            words, ends = self.table.encode(raw, lower=False)
+            words, ends = self.table.encode(raw)
             at = self.table.features(words)
             sizes = at[:, 1] if len(words) else np.empty(0, np.int64)
             reach = np.concatenate([[0], np.cumsum(sizes)])
@@ -77,6 +139,12 @@ class ChunkTokenizer:
                 yield np.append(ids[a:b], np.uint32(end_id))
 
 
+@functools.cache
+def _coder(path: str) -> ChunkTokenizer:
+    """One for each worker process, so that the next task finds the table filled."""
+    return ChunkTokenizer(path)
+
+
 def binary_pieces(n: int, longest: int = LONGEST) -> list[tuple[int, int]]:
     """(start, length) of the pieces of n ids, longest first; every length is a power of two."""
     out = [(k * longest, longest) for k in range(n // longest)]
@@ -90,7 +158,7 @@ def binary_pieces(n: int, longest: int = LONGEST) -> list[tuple[int, int]]:
 
 def _cutter(path: str, longest: int, with_ids: bool):
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        coder = ChunkTokenizer(path)
+        coder = _coder(path)
         for batch in batches:
             keys = batch["doc_id"]
             rows: dict[str, list] = {"at": [], "start": [], "length": [], "ids_crc32": [], "doc_tokens": [], "ids": []}
