@@ -20,7 +20,8 @@ Only connectivity is asked for, so lists of near copies need no pairs of all the
 deals every node's most shared list at random into chunks, compares the nodes of a chunk with one
 hub, and merges what is linked; dense groups shrink by the chunk size in each round. Whatever lists
 are then still open are compared in full, all nodes outside a list's largest component against the
-others, so no link between different components is lost.
+others, so no link between different components is lost; long lists in blocks, and without nodes
+too few of whose shingles occur anywhere else.
 
 Work at scale: signatures are made in one pass over the texts; 64 narrow rows per distinct set are
 shuffled to find shared pairs, partial counts first; shingle sets are made again only for nodes
@@ -54,6 +55,8 @@ MIN_MATCH = 42
 PERCENT = 85
 CHUNK = 64
 HUB_ROUNDS = 3
+#: Nodes of a long list that meet in one task, on each side.
+BLOCK = 256
 #: Node ids up to this many (8 bytes each) may be broadcast to pick their texts; more are joined by shuffle.
 BROADCAST_NODES = 1_000_000
 
@@ -204,15 +207,76 @@ def link_nodes(posts: DataFrame, sets: DataFrame, scratch: Scratch, percent: int
         current = _relabel(current, roots, scratch)
     held = posts.join(current, "node")
     sizes = held.groupBy("key", "root").agg(F.count("*").alias("k"))
-    open_lists = sizes.groupBy("key").agg(F.max(F.struct("k", "root")).alias("top"), F.count("*").alias("parts")).where("parts > 1").select("key", F.col("top.root").alias("main"))
-    still = scratch.keep(held.join(open_lists, "key").select("key", "node", "root", "main"))
-    asks = still.where("root <> main").select("key", F.col("node").alias("ask"), F.col("root").alias("ask_root"))
-    met = asks.join(still, "key").where("root <> ask_root and (root = main or ask < node)")
+    open_lists = sizes.groupBy("key").agg(F.max(F.struct("k", "root")).alias("top"), F.count("*").alias("parts"), F.sum("k").alias("posted"))
+    open_lists = open_lists.where("parts > 1").select("key", "posted", F.col("top.root").alias("main"))
+    still = scratch.keep(held.join(open_lists, "key").select("key", "node", "root", "main", "posted"))
+    short, long = still.where(F.col("posted") <= CHUNK), still.where(F.col("posted") > CHUNK)
+    asks = short.where("root <> main").select("key", F.col("node").alias("ask"), F.col("root").alias("ask_root"))
+    met = asks.join(short, "key").where("root <> ask_root and (root = main or ask < node)")
     pairs = met.select(F.least("ask", "node").alias("a"), F.greatest("ask", "node").alias("b")).distinct()
     links = scratch.keep(_verified(pairs, sets, percent, min_match))
+    if not long.isEmpty():
+        links = scratch.keep(links.unionByName(_long_lists(long, sets, percent)))
     return _relabel(current, _root_links(links, current, scratch), scratch)
 
 
+def _long_lists(long: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """Verified links (a, b) that join the components of each long list.
+
+    A node outside the list's main component asks only if enough of its shingles occur in another
+    node of such lists; it then meets the list's nodes block by block, and a block's task holds the
+    sets of two blocks and gives back no more links than it has nodes.
+    """
+    members = long.select("node").distinct().join(sets.select("node", "shingles"), "node")
+    spelled = members.select("node", F.explode("shingles").alias("shingle"))
+    common = spelled.groupBy("shingle").agg(F.count("*").alias("k")).where("k > 1").select("shingle")
+    asking = long.where("root <> main").select("node").distinct()
+    covered = spelled.join(asking, "node").join(common, "shingle").groupBy("node").agg(F.count("*").alias("covered"))
+    able = covered.join(sets.select("node", F.size("shingles").alias("own")), "node").where(100 * F.col("covered") >= percent * F.col("own")).select("node", F.lit(True).alias("able"))
+    parts = F.ceil(F.col("posted") / BLOCK).cast("long")
+    rows = long.join(able, "node", "left").join(sets.select("node", "shingles"), "node").withColumn("parts", parts)
+    rows = rows.withColumn("part", F.pmod(F.xxhash64("node", F.lit("block")), F.col("parts")))
+    asks = rows.where("able and root <> main")
+    each = asks.select("key", F.col("part").alias("ask_part"), F.explode(F.sequence(F.lit(0).cast("long"), F.col("parts") - 1)).alias("part"), F.lit(True).alias("asks"), "node", "root", "main", "shingles")
+    turns = asks.select("key", F.col("part").alias("ask_part")).distinct()
+    met = rows.join(turns, "key").select("key", "ask_part", "part", F.lit(False).alias("asks"), "node", "root", "main", "shingles")
+    return each.unionByName(met).groupBy("key", "ask_part", "part").applyInPandas(_block(percent), "a long, b long")
+
+
+def _block(percent: int):
+    def run(rows: pd.DataFrame) -> pd.DataFrame:
+        asks, members = rows[rows["asks"]], rows[~rows["asks"]]
+        out: list[tuple[int, int]] = []
+        parent: dict[int, int] = {}
+
+        def find(x: int) -> int:
+            while parent.setdefault(x, x) != x:
+                x = parent[x]
+            return x
+
+        if len(asks) and len(members):
+            nodes, roots, main = members["node"].to_numpy(), members["root"].to_numpy(), members["main"].iloc[0]
+            sizes = np.fromiter(map(len, members["shingles"]), np.int64, len(members))
+            flat = np.concatenate(list(members["shingles"]))
+            order = np.argsort(flat, kind="stable")
+            flat, holder = flat[order], np.repeat(np.arange(len(members)), sizes)[order]
+            for node, root, own in zip(asks["node"], asks["root"], asks["shingles"], strict=True):
+                own = np.asarray(own)
+                low, high = np.searchsorted(flat, own), np.searchsorted(flat, own, side="right")
+                n = high - low
+                at = np.repeat(low - (np.cumsum(n) - n), n) + np.arange(n.sum())
+                shared = np.bincount(holder[at], minlength=len(members))
+                near = (100 * shared >= percent * (len(own) + sizes - shared)) & (roots != root) & ((roots == main) | (node < nodes))
+                for k in np.flatnonzero(near):
+                    x, y = find(root), find(roots[k])
+                    if x != y:
+                        parent[x] = y
+                        out.append((min(node, nodes[k]), max(node, nodes[k])))
+        return pd.DataFrame(out, columns=["a", "b"], dtype="int64")
+
+    return run
+
+
 def near_groups(docs: DataFrame, text_col: str = "text", id_col: str = "doc_id", percent: int = PERCENT, min_match: int = MIN_MATCH, scratch: Scratch | None = None) -> DataFrame:
     """One row per input row: doc_id, n_shingles, component_id, kept."""
     scratch = scratch or Scratch(docs.sparkSession, "near")
