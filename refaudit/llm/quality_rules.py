@@ -1,7 +1,8 @@
 """Quality rules: hashed n-gram log-likelihood ratio of a trusted target against the raw corpus.
 
 Words and word pairs of whole texts fall into a fixed number of bins; two multinomials with additive
-smoothing are counted, one over all documents and one over the documents with a trusted label. A
+smoothing are counted, one over all documents and one over a bounded sample of the documents with a
+trusted label (all of them up to the bound). A
 document's score is its mean log ratio per n-gram (so length does not count), and every document is
 kept or not by one fixed threshold, after base rules on its length and repetition.
 
@@ -25,11 +26,14 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from refaudit.llm.sampling import label_sample
 from refaudit.llm.words import WordTable, blocks, per_text
 
 BINS = 1 << 16
 SMOOTHING = 0.5
 THRESHOLD = -0.15
+#: About so many trusted documents, whole, make the target multinomial; the raw one counts all documents.
+TARGET_ROWS = 30_000
 MIN_WORDS = 50
 MAX_REPEAT_PERCENT = 50
 SYMBOLS = b"#*$%&|<>"
@@ -83,11 +87,13 @@ def count_grams(docs: DataFrame, text_col: str = "text", bins: int = BINS) -> np
     return out
 
 
-def fit(docs: DataFrame, labels: DataFrame, text_col: str = "text", bins: int = BINS) -> np.ndarray:
+def fit(docs: DataFrame, labels: DataFrame, text_col: str = "text", id_col: str = "doc_id", bins: int = BINS, rows: int = TARGET_ROWS) -> np.ndarray:
     """Log ratio of each bin. `labels` has doc_id and quality; quality 1 marks the trusted documents."""
     raw = count_grams(docs, text_col, bins)
-    trusted = labels.where("quality = 1").select("doc_id").distinct()
-    target = count_grams(docs.join(trusted, "doc_id", "left_semi"), text_col, bins)
+    trusted = label_sample(labels.where("quality = 1"), "quality", rows, without_fold=None)
+    # A bounded number of ids: texts stay where they are.
+    chosen = docs.withColumn("__id", F.col(id_col).cast("long")).join(F.broadcast(trusted.select(F.col("doc_id").alias("__id"))), "__id", "left_semi")
+    target = count_grams(chosen, text_col, bins)
     if not target.sum():
         return np.zeros(bins)
     smooth = lambda c: np.log((c + SMOOTHING) / (c.sum() + SMOOTHING * bins))

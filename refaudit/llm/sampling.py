@@ -18,15 +18,17 @@ def held_out(id_col: str = "doc_id", remainder: int = 0) -> Column:
     return F.coalesce(fold(id_col) == remainder, F.lit(False))
 
 
-def label_sample(labels: DataFrame, label_col: str, per_class: int, classes: int = 200) -> DataFrame:
-    """(doc_id, label) of about `per_class` rows of each of the most frequent classes, outside the held-out fold.
+def label_sample(labels: DataFrame, label_col: str, per_class: int, classes: int = 200, without_fold: int | None = 0) -> DataFrame:
+    """(doc_id, label) of about `per_class` rows of each of the most frequent classes, outside one fold if asked.
 
     Rows are taken where a hash of their id falls below the class's share, so the sample is the same
     in every run and needs one count per class; it has at most about per_class * classes rows. Null
     ids and labels are left out; of several labels of one id the largest counts.
     """
     usable = labels.select(F.col("doc_id").cast("long").alias("doc_id"), F.col(label_col).alias("label")).where("doc_id is not null and label is not null")
-    usable = usable.where(fold("doc_id") != 0).groupBy("doc_id").agg(F.max("label").alias("label"))
+    if without_fold is not None:
+        usable = usable.where(fold("doc_id") != without_fold)
+    usable = usable.groupBy("doc_id").agg(F.max("label").alias("label"))
     counts = usable.groupBy("label").agg(F.count("*").alias("n")).orderBy(F.desc("n"), "label").limit(classes).collect()
     if not counts:
         return usable.limit(0)
