@@ -33,8 +33,8 @@ from refaudit.llm.words import WordTable, blocks
 
 END_ID = 1
 LONGEST = 2048
-#: Distinct chunks remembered by a worker before its table starts anew.
-CHUNKS = 500_000
+#: Distinct chunks, letter chunks and their ids remembered by a worker before its tables start anew.
+CHUNKS, STEMS, STORED = 300_000, 600_000, 12_000_000
 #: sequence_id = bucket * BUCKET_SPAN + number.
 BUCKET_SPAN = 1 << 56
 PIECES = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, ids array<int>"
@@ -99,7 +99,7 @@ class ChunkTokenizer:
         return stem if stem.isalpha() and (word.isascii() or stem.lower().isalpha()) else None
 
     def _describe(self, words: list[bytes]) -> np.ndarray:
-        if self.table.used == 0:
+        if self.table.used == 0 and (len(self.stems) > STEMS or self.fill > STORED):
             self._clear()
         texts = [w.decode("utf-8", "surrogatepass") for w in words]
         stems = list(map(self._stem, texts, words))
