@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from refaudit.llm import chat, exact_dedup, language_id, mixing, near_dedup, packing, quality_model, quality_rules, toxicity
+from refaudit.llm import chat, exact_dedup, language_id, language_model, mixing, near_dedup, packing, quality_model, quality_rules, toxicity
 from refaudit.llm.ship import ship
 
 
@@ -46,6 +46,10 @@ def op6_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return toxicity.score(docs, toxicity.fit(docs, _table(spark, sf_dir, "labels")))
 
 
+def op7_language_model(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return language_model.score(_table(spark, sf_dir, "documents"))
+
+
 def op8_chat_rotation(spark: SparkSession, sf_dir: str) -> DataFrame:
     return chat.digest(chat.rotate(_table(spark, sf_dir, "conversations")))
 
@@ -59,7 +63,7 @@ def op10_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(_table(spark, sf_dir, "documents"), tokenizer_path(), with_ids=False)
 
 
-QUERIES = {f.__name__: f for f in (op1_minhash_near_dedup, op2_quality_rules, op3_quality_classifier, op4_entropy_mixing, op5_exact_dedup, op6_toxicity, op8_chat_rotation, op9_language_id, op10_packing)}
+QUERIES = {f.__name__: f for f in (op1_minhash_near_dedup, op2_quality_rules, op3_quality_classifier, op4_entropy_mixing, op5_exact_dedup, op6_toxicity, op7_language_model, op8_chat_rotation, op9_language_id, op10_packing)}
 
 ORACLES = {
     "op5_exact_dedup": """
