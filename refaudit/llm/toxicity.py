@@ -358,3 +358,16 @@ def score(docs: DataFrame, net: Network, cut: float = CUT, text_col: str = "text
     held = docs.select(F.col(id_col).cast("long").alias("doc_id"), held_out(id_col).alias("held_out"), F.col(text_col).alias("text"))
     scored = held.mapInPandas(_scorer(net), "doc_id long, held_out boolean, score double")
     return scored.withColumn("predicted", (F.col("score") >= cut).cast("int"))
+
+
+def reject(docs: DataFrame, net: Network, cut: float = CUT, text_col: str = "text") -> DataFrame:
+    """The rows of `docs` whose score is below `cut`, with all their columns."""
+
+    @F.pandas_udf("double")
+    def scored(parts: Iterator[pd.Series]) -> Iterator[pd.Series]:
+        table = WordTable(net.project)
+        for part in parts:
+            texts = list(part)
+            yield pd.Series(net.probability(*worst_windows(net, texts, table)) if net.p else np.full(len(texts), net.base), dtype=float)
+
+    return docs.where(scored(F.col(text_col)) < cut)
