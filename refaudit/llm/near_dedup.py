@@ -20,8 +20,7 @@ Only connectivity is asked for, so lists of near copies need no pairs of all the
 deals every node's most shared list at random into chunks, compares the nodes of a chunk with one
 hub, and merges what is linked; dense groups shrink by the chunk size in each round. Whatever lists
 are then still open are compared in full, all nodes outside a list's largest component against the
-others, so no link between different components is lost; long lists in blocks, and without nodes
-too few of whose shingles occur anywhere else.
+others, so no link between different components is lost; long lists in blocks.
 
 Work at scale: signatures are made in one pass over the texts; 64 narrow rows per distinct set are
 shuffled to find shared pairs, partial counts first; shingle sets are made again only for nodes
@@ -223,20 +222,12 @@ def link_nodes(posts: DataFrame, sets: DataFrame, scratch: Scratch, percent: int
 def _long_lists(long: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     """Verified links (a, b) that join the components of each long list.
 
-    A node outside the list's main component asks only if enough of its shingles occur in another
-    node of such lists; it then meets the list's nodes block by block, and a block's task holds the
-    sets of two blocks and gives back no more links than it has nodes.
+    The nodes outside a list's main component meet all its nodes block by block; a block's task holds
+    the sets of two blocks and gives back no more links than it has nodes.
     """
-    members = long.select("node").distinct().join(sets.select("node", "shingles"), "node")
-    spelled = members.select("node", F.explode("shingles").alias("shingle"))
-    common = spelled.groupBy("shingle").agg(F.count("*").alias("k")).where("k > 1").select("shingle")
-    asking = long.where("root <> main").select("node").distinct()
-    covered = spelled.join(asking, "node").join(common, "shingle").groupBy("node").agg(F.count("*").alias("covered"))
-    able = covered.join(sets.select("node", F.size("shingles").alias("own")), "node").where(100 * F.col("covered") >= percent * F.col("own")).select("node", F.lit(True).alias("able"))
-    parts = F.ceil(F.col("posted") / BLOCK).cast("long")
-    rows = long.join(able, "node", "left").join(sets.select("node", "shingles"), "node").withColumn("parts", parts)
+    rows = long.join(sets.select("node", "shingles"), "node").withColumn("parts", F.ceil(F.col("posted") / BLOCK).cast("long"))
     rows = rows.withColumn("part", F.pmod(F.xxhash64("node", F.lit("block")), F.col("parts")))
-    asks = rows.where("able and root <> main")
+    asks = rows.where("root <> main")
     each = asks.select("key", F.col("part").alias("ask_part"), F.explode(F.sequence(F.lit(0).cast("long"), F.col("parts") - 1)).alias("part"), F.lit(True).alias("asks"), "node", "root", "main", "shingles")
     turns = asks.select("key", F.col("part").alias("ask_part")).distinct()
     met = rows.join(turns, "key").select("key", "ask_part", "part", F.lit(False).alias("asks"), "node", "root", "main", "shingles")
