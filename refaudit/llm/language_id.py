@@ -29,10 +29,10 @@ from pyspark.sql import functions as F
 from refaudit.llm.sampling import fold, held_out
 from refaudit.llm.words import blocks
 
-BINS = 1 << 13
+BINS = 1 << 12
 ORDERS = (2, 3)
 #: About so many labelled rows train the machines, shared evenly among the languages.
-SAMPLE_ROWS = 1600
+SAMPLE_ROWS = 1200
 MAX_LANGUAGES = 200
 UNDETERMINED = "und"
 
@@ -77,7 +77,7 @@ def gram_sums(raw: list[bytes], weights: np.ndarray) -> tuple[np.ndarray, np.nda
         for j in range(1, n):
             code = code * np.uint32(257) + x[j : len(x) - n + 1 + j]
         code *= np.uint32(2654435761)
-        index = (code >> np.uint32(19)).astype(np.intp)
+        index = (code >> np.uint32(32 - 12)).astype(np.intp)
         last = np.maximum(ends[1:] - n + 1, ends[:-1])
         bounds = np.stack([ends[:-1], last], axis=1).ravel()
         keep = last > ends[:-1]
@@ -96,7 +96,7 @@ def gram_frequencies(raw: bytes) -> np.ndarray:
             code = x[: len(x) - n + 1].copy()
             for j in range(1, n):
                 code = code * np.uint32(257) + x[j : len(x) - n + 1 + j]
-            out += np.bincount((code * np.uint32(2654435761) >> np.uint32(19)).astype(np.intp), minlength=BINS)
+            out += np.bincount((code * np.uint32(2654435761) >> np.uint32(32 - 12)).astype(np.intp), minlength=BINS)
     return out / max(1.0, out.sum())
 
 
@@ -166,16 +166,16 @@ def train(x: np.ndarray, languages: list[str]) -> Model:
     pairs += [(f, a, b) for f in families for a, b in combinations([k for k in names if family_of(k) == f], 2)]
     x = x.astype(np.float32)
     scale = 1 / np.sqrt(x.mean(0) + np.float32(1e-5))
-    scaled = x * scale
-    norm = np.sqrt((scaled**2).sum(1).mean()) or 1.0
+    norm = float(np.sqrt(((x * scale) ** 2).sum(1).mean())) or 1.0
+    scaled = x * (scale / np.float32(norm))
     weights, biases, margins = np.zeros((x.shape[1], len(pairs))), np.zeros(len(pairs)), []
     for column, (level, a, b) in enumerate(pairs):
         of = own if level == "family" else spoken
         rows = np.flatnonzero((of == a) | (of == b))
         y = np.where(of[rows] == a, 1.0, -1.0)
-        w, bias = _svm(scaled[rows] / norm, y)
+        w, bias = _svm(scaled[rows], y)
         weights[:, column], biases[column] = w * scale / norm, bias
-        margins.append(y * (scaled[rows] / norm @ w + bias))
+        margins.append(y * (scaled[rows] @ w + bias))
     model = Model(names, families, pairs, weights, biases)
     if margins:
         every = np.concatenate(margins)
