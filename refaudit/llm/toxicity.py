@@ -40,11 +40,12 @@ STRIDE = 36
 WORD_WIDTH = 4
 STATE = 8
 WORD_BINS = 1 << 16
+#: The upper 20 bits of an n-gram's hash.
 GRAM_BINS = 1 << 20
 GRAMS = (3, 4, 5, 6)
 #: About so many labelled rows of each class, and so many windows of each, train the network.
-ROWS_PER_CLASS = 2000
-WINDOWS_PER_ROW = 24
+ROWS_PER_CLASS = 1200
+WINDOWS_PER_ROW = 12
 BATCH = 2048
 CUT = 0.5
 _STRIP = b".,;:!?\"'()"
@@ -57,14 +58,14 @@ def gram_index(words: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
     ends = np.concatenate([[0], np.cumsum(sizes)])
     left = np.repeat(ends[1:], sizes) - np.arange(ends[-1])
     x = np.frombuffer(framed, np.uint8).astype(np.uint64)
-    out = np.full((len(x), len(GRAMS)), -1, np.int64)
+    out = np.full((len(x), len(GRAMS)), -1, np.int32)
     code = np.zeros(len(x), np.uint64)
     padded = np.concatenate([x, np.zeros(max(GRAMS), np.uint64)])
     for n in range(max(GRAMS)):
         code = code * np.uint64(0x100000001B3) + padded[n : n + len(x)] + np.uint64(1)
         if n + 1 in GRAMS:
             mixed = (code ^ (code >> np.uint64(31))) * np.uint64(0x9E3779B97F4A7C15)
-            out[:, GRAMS.index(n + 1)] = np.where(left > n, (mixed >> np.uint64(44)).astype(np.int64) % GRAM_BINS, -1)
+            out[:, GRAMS.index(n + 1)] = np.where(left > n, (mixed >> np.uint64(44)).astype(np.int32), -1)
     return out, ends
 
 
@@ -228,30 +229,29 @@ def train(sample: pd.DataFrame, epochs: int = 10, batch: int = 128, rate: float
     if sample["label"].nunique() < 2:
         return net
     rng = np.random.default_rng(3)
-    split = [w.split() for w in sample["words"]]
     vocabulary: dict[bytes, int] = {}
-    coded = [np.array([vocabulary.setdefault(w, len(vocabulary)) for w in ws], np.int64) for ws in split]
+    coded = [np.array([vocabulary.setdefault(w, len(vocabulary)) for w in text.split()], np.int32) for text in sample["words"]]
     words = list(vocabulary)
     bins = word_bins(words)
     grams, ends = gram_index(words)
-    gram_rows = [np.unique(g[g >= 0]) for g in np.split(grams, ends[1:-1])]
     labels, docs = sample["label"].to_numpy(np.float32), sample["doc_id"].to_numpy()
     owner = np.unique(docs, return_inverse=True)[1]
     of_doc = [np.flatnonzero(owner == d) for d in range(owner.max() + 1)] if len(owner) < 2000 else np.split(np.argsort(owner, kind="stable"), np.cumsum(np.bincount(owner))[:-1])
     truth = np.array([labels[w[0]] for w in of_doc])
     seen = [np.unique(np.concatenate([coded[i] for i in w])) for w in of_doc]
     word_docs = [np.unique(bins[s]) for s in seen]
-    gram_docs = [np.unique(np.concatenate([gram_rows[i] for i in s])) for s in seen]
+    gram_docs = [(g := np.unique(np.concatenate([grams[ends[i] : ends[i + 1]].ravel() for i in s])))[g >= 0] for s in seen]
     share = float(np.clip(truth.mean(), 1e-3, 1 - 1e-3))
     count = {(kind, y): _counts([d for d, t in zip(of, truth, strict=True) if t == y], size) for kind, of, size in (("w", word_docs, WORD_BINS), ("g", gram_docs, GRAM_BINS)) for y in (0, 1)}
     net.word_odds = log_odds(count["w", 1], count["w", 0], share).astype(np.float32)
     net.gram_odds = log_odds(count["g", 1], count["g", 0], share).astype(np.float32)
+    del gram_docs, grams
     # A training document sees the counts without itself.
     less = {y: [log_odds(np.maximum(0, count[k, 1] - y), np.maximum(0, count[k, 0] - (1 - y)), share).astype(np.float32) for k in ("w", "g")] for y in (0, 1)}
     fixed = {y: inputs(words, *less[y])[1] for y in (0, 1)}
 
     size = len(sample)
-    ids, mask = np.zeros((WINDOW, size), np.int64), np.zeros((WINDOW, size, 1), np.float32)
+    ids, mask = np.zeros((WINDOW, size), np.int32), np.zeros((WINDOW, size, 1), np.float32)
     for i, c in enumerate(coded):
         ids[: len(c), i], mask[: len(c), i] = c, 1
     x = np.where(labels[None, :, None] == 1, fixed[1][ids], fixed[0][ids])
