@@ -19,13 +19,13 @@ def _marked(events: DataFrame, parent: DataFrame, fk: ForeignKey) -> DataFrame:
     return joined.withColumn("__status", key_status(fk.value(), F.col("__pk"), fk.placeholder))
 
 
-def window_counts(marked: DataFrame, by) -> DataFrame:
+def window_counts(marked: DataFrame, by, also: tuple[str, ...] = ()) -> DataFrame:
     counts = [F.count("*").alias("n_rows")] + [F.count_if(F.col("__status") == s).alias(f"n_{s.lower()}") for s in (ABSENT, DANGLING, PLACEHOLDER, MATCHED)]
-    return marked.groupBy(by.alias("w")).agg(*counts).select(F.col("w.start").alias("window_start"), F.col("w.end").alias("window_end"), "n_rows", "n_absent", "n_dangling", "n_placeholder", "n_matched")
+    return marked.groupBy(by.alias("w"), *also).agg(*counts).select(*also, F.col("w.start").alias("window_start"), F.col("w.end").alias("window_end"), "n_rows", "n_absent", "n_dangling", "n_placeholder", "n_matched")
 
 
-def audit_stream(events: DataFrame, parent: DataFrame, fk: ForeignKey, window: str = "1 day", slide: str | None = None, watermark: str = "1 hour", session_gap: str | None = None, ts_col: str = "ts", id_col: str | None = None) -> DataFrame:
-    """Counters per tumbling, sliding (`slide`) or session (`session_gap`) window. The same code serves a batch frame.
+def audit_stream(events: DataFrame, parent: DataFrame, fk: ForeignKey, window: str = "1 day", slide: str | None = None, watermark: str = "1 hour", session_gap: str | None = None, session_by: str | None = None, ts_col: str = "ts", id_col: str | None = None) -> DataFrame:
+    """Counters per tumbling, sliding (`slide`) or session window (`session_gap`, for each value of `session_by`). The same code serves a batch frame.
 
     With `id_col`, an event that comes again within the watermark counts once.
     """
@@ -33,7 +33,7 @@ def audit_stream(events: DataFrame, parent: DataFrame, fk: ForeignKey, window: s
     if id_col:
         rows = rows.dropDuplicatesWithinWatermark([id_col]) if rows.isStreaming else rows.dropDuplicates([id_col])
     by = F.session_window(ts_col, session_gap) if session_gap else F.window(ts_col, window, slide)
-    return window_counts(_marked(rows, parent, fk), by)
+    return window_counts(_marked(rows, parent, fk), by, (session_by,) if session_gap else ())
 
 
 def late_dimension(events: DataFrame, parents: DataFrame, fk: ForeignKey, within: str = "1 hour", watermark: str = "1 hour", ts_col: str = "ts", parent_ts: str = "parent_ts") -> DataFrame:
