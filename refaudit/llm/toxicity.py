@@ -47,6 +47,10 @@ GRAMS = (3, 4, 5, 6)
 ROWS_PER_CLASS = 1200
 WINDOWS_PER_ROW = 12
 BATCH = 2048
+#: Training documents that a word needs for a vector of its own, and the share of word vectors left out in training.
+COMMON, DROPPED = 3, 0.3
+#: Standard errors taken off a toxic count.
+ERRORS = 1.5
 CUT = 0.5
 _STRIP = b".,;:!?\"'()"
 
@@ -74,8 +78,10 @@ def word_bins(words: list[bytes]) -> np.ndarray:
 
 
 def log_odds(toxic: np.ndarray, clean: np.ndarray, share: float, weight: float = 3.0) -> np.ndarray:
-    """Smoothed log-odds of label 1 against the prior, from document counts."""
-    return np.log((toxic + weight * share) / (clean + weight * (1 - share))) - np.log(share / (1 - share))
+    """Smoothed log-odds of label 1 against the prior, from document counts; of the toxic count only what a
+    sampling error would leave counts, since the greatest of many is looked at."""
+    sure = np.maximum(0, toxic - ERRORS * np.sqrt(toxic))
+    return np.log((sure + weight * share) / (clean + weight * (1 - share))) - np.log(share / (1 - share))
 
 
 def inputs(words: list[bytes], word_odds: np.ndarray, gram_odds: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -258,6 +264,9 @@ def train(sample: pd.DataFrame, epochs: int = 10, batch: int = 128, rate: float
     init = lambda *s: rng.normal(0, 1 / np.sqrt(s[0]), s).astype(np.float32)
     net.p = {"words": rng.normal(0, 0.05, (WORD_BINS, WORD_WIDTH)).astype(np.float32), "w": init(3 + WORD_WIDTH, 6 * STATE), "b": np.zeros(6 * STATE, np.float32), "att": init(2 * STATE), "out": init(2 * STATE), "bias": np.zeros(1, np.float32)}
     net.p |= {f"u{d}": init(STATE, 2 * STATE) for d in (0, 1)} | {f"c{d}": init(STATE, STATE) for d in (0, 1)}
+    # Words of fewer training documents have no vector of their own, so rare words cannot be learnt by heart.
+    common = count["w", 0] + count["w", 1] >= COMMON
+    net.p["words"][~common] = 0
     worst = (x[:, :, 0] * mask[:, :, 0]).max(0) + (x[:, :, 1] * mask[:, :, 0]).max(0)
 
     def batch_logits() -> np.ndarray:
@@ -280,8 +289,11 @@ def train(sample: pd.DataFrame, epochs: int = 10, batch: int = 128, rate: float
         for at in range(0, len(chosen), batch):
             rows = chosen[at : at + batch]
             b = bins[ids[:, rows]]
-            full = np.concatenate([x[:, rows], net.p["words"][b]], axis=2).astype(np.float32)
-            _adam(net.p, _step(net, full, b, mask[:, rows], labels[rows], weigh[rows]), state, rate * (1 - epoch / (epochs + 1)))
+            seen_now = (rng.random(b.shape) > DROPPED).astype(np.float32)[:, :, None]
+            full = np.concatenate([x[:, rows], net.p["words"][b] * seen_now], axis=2).astype(np.float32)
+            grads = _step(net, full, b, mask[:, rows], labels[rows], weigh[rows])
+            grads["words"][~common] = 0
+            _adam(net.p, grads, state, rate * (1 - epoch / (epochs + 1)))
         worst = batch_logits()
     top = np.array([worst[w].max() for w in of_doc])
     net.calibration = _calibrate(top, np.array([len(w) for w in of_doc]), truth)
