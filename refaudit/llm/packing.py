@@ -34,7 +34,7 @@ from refaudit.llm.words import WordTable, blocks
 END_ID = 1
 LONGEST = 2048
 #: Distinct chunks, letter chunks and their ids remembered by a worker before its tables start anew.
-CHUNKS, STEMS, STORED = 300_000, 600_000, 12_000_000
+CHUNKS, STEMS, STORED = 800_000, 900_000, 16_000_000
 #: sequence_id = bucket * BUCKET_SPAN + number.
 BUCKET_SPAN = 1 << 56
 PIECES = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, ids array<int>"
