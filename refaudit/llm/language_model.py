@@ -26,6 +26,7 @@ empty result. Other columns are ignored.
 from __future__ import annotations
 
 import heapq
+import uuid
 from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass
@@ -123,7 +124,12 @@ class Vocabulary:
 
 
 def vocabulary(counts: DataFrame, known: int = KNOWN) -> Vocabulary:
-    top = counts.orderBy(F.desc("n"), "hash").limit(known).select("hash", "kind", "n").toPandas()
+    # A histogram of the counts has a bounded number of steps; it tells from which count on the words fit.
+    step = F.when(F.col("n") < 4096, F.col("n")).otherwise(F.lit(4096) + F.floor(F.log2("n") * 64)).cast("long")
+    steps = sorted(((r["step"], r["words"]) for r in counts.groupBy(step.alias("step")).agg(F.count("*").alias("words")).collect()), reverse=True)
+    fits = np.cumsum([w for _, w in steps]) <= known
+    least = min((s for (s, _), fit in zip(steps, fits, strict=True) if fit), default=None)
+    top = counts.where(step >= least if least is not None else F.lit(False)).select("hash", "kind", "n").toPandas().sort_values(["n", "hash"], ascending=[False, True], kind="stable")
     totals = counts.agg(F.sum("n").alias("n"), F.count("*").alias("v")).first()
     kinds = counts.groupBy("kind").agg(F.sum("n").alias("n"), F.count("*").alias("v")).toPandas()
     tokens, distinct = np.zeros(OPEN), np.zeros(OPEN)
@@ -187,6 +193,12 @@ def _normalised(x: np.ndarray) -> np.ndarray:
     return x - np.log(np.exp(x).sum(1, keepdims=True))
 
 
+def _log_softmax_at(x: np.ndarray, at: np.ndarray) -> np.ndarray:
+    """The normalised entry of each row; logits stay far below where exp overflows, as states lie in -1..1."""
+    own = x[np.arange(len(x)), at]
+    return own - np.log(np.exp(x, out=x).sum(1))
+
+
 def class_groups(target: np.ndarray) -> tuple[np.ndarray, Iterator[tuple[int, np.ndarray]]]:
     """(class of each target, (closed class, its rows) of each closed class that occurs)."""
     group = np.where(target < CLOSED, target // CLASS_WORDS, target - CLOSED + CLOSED_CLASSES)
@@ -198,10 +210,10 @@ def class_groups(target: np.ndarray) -> tuple[np.ndarray, Iterator[tuple[int, np
 def log_probs(p: dict, states: np.ndarray, target: np.ndarray) -> np.ndarray:
     """Natural log P(target) of rows of states; of open words only their class."""
     group, closed = class_groups(target)
-    out = _normalised(states @ p["wc"] + p["bc"])[np.arange(len(target)), group]
+    out = _log_softmax_at(states @ p["wc"] + p["bc"], group)
     for k, rows in closed:
         part = slice(k * CLASS_WORDS, (k + 1) * CLASS_WORDS)
-        out[rows] += _normalised(states[rows] @ p["wo"][part].T + p["bo"][part])[np.arange(len(rows)), target[rows] - k * CLASS_WORDS]
+        out[rows] += _log_softmax_at(states[rows] @ p["wo"][part].T + p["bo"][part], target[rows] - k * CLASS_WORDS)
     return out
 
 
@@ -344,11 +356,15 @@ def _spread_windows(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         yield pd.DataFrame(rows, columns=["doc_id", "start", "text"])
 
 
-def _window_cut(ids: np.ndarray, ends: np.ndarray, every: int) -> tuple[np.ndarray, np.ndarray]:
-    """Every `every`-th window of each document, and each one's first, as documents of their own."""
-    parts = [(s, min(s + STEPS, b)) for a, b in zip(ends[:-1], ends[1:], strict=True) for s in range(a, b, STEPS * every)]
-    sizes = np.array([b - a for a, b in parts], np.int64)
-    return np.concatenate([ids[a:b] for a, b in parts]), np.concatenate([[0], np.cumsum(sizes)])
+def window_words(raw: list[bytes], every: int) -> tuple[list[bytes], list[bool]]:
+    """Every `every`-th window of the tokens of each text, and its first, as texts of their own; whether each one's last token is the end."""
+    texts, closed = [], []
+    for text in raw:
+        words = text.lower().split()
+        for at in range(0, len(words) + 1, STEPS * every):
+            texts.append(b" ".join(words[at : at + STEPS]))
+            closed.append(at + STEPS > len(words))
+    return texts, closed
 
 
 def _local_trainer(vocab: Vocabulary, p: dict, every: int):
@@ -356,8 +372,12 @@ def _local_trainer(vocab: Vocabulary, p: dict, every: int):
         trainer, table = Trainer(p, 0.002), WordTable(vocab.describe)
         for batch in batches:
             for _, raw in blocks(list(batch["text"])):
-                rows, ends = encode(table, raw)
-                ids, cuts = _window_cut(rows["id"].astype(np.int64), ends, every)
+                texts, closed = window_words(raw, every)
+                rows, ends = encode(table, texts)
+                # A window that stops inside a document has no end token.
+                keep = np.ones(len(rows), bool)
+                keep[ends[1:][~np.array(closed)] - 1] = False
+                ids, cuts = rows["id"].astype(np.int64)[keep], np.concatenate([[0], np.cumsum(keep)])[ends]
                 width = max(1, min(256, len(cuts) // 4))
                 h = np.zeros((width, STATE), np.float32)
                 for before, target, _ in streams(ids, cuts, width):
@@ -386,11 +406,18 @@ def average(training: DataFrame, vocab: Vocabulary, p: dict, every: int = TRAIN_
 # --- scoring ----------------------------------------------------------------------------------
 
 
+#: The word table of the model that this worker scores with, for its next task.
+_tables: dict[str, WordTable] = {}
+
+
 def _scorer(vocab: Vocabulary, p: dict | None):
-    ln10 = np.log(10)
+    ln10, model_id = np.log(10), uuid.uuid4().hex
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        table = WordTable(vocab.describe)
+        if model_id not in _tables:
+            _tables.clear()
+            _tables[model_id] = WordTable(vocab.describe)
+        table = _tables[model_id]
         gates = p["e"] @ p["wx"] + p["b"] if p else None
         for batch in batches:
             for at, raw in blocks(list(batch["text"]), 2 * BLOCK_BYTES):
