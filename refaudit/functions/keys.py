@@ -36,3 +36,11 @@ def clean_code(code: Column) -> Column:
 def money(c: Column) -> Column:
     """A double as a decimal of two places, so that sums do not depend on their order."""
     return c.cast("decimal(18,2)")
+
+
+def register_sql(spark) -> None:
+    """key_status(fk, pk, placeholder) for SQL text; a plain expression that Catalyst inlines."""
+    spark.sql(
+        "CREATE OR REPLACE TEMPORARY FUNCTION key_status(fk BIGINT, pk BIGINT, placeholder BIGINT) RETURNS STRING "
+        f"RETURN CASE WHEN fk IS NULL THEN '{ABSENT}' WHEN pk IS NULL THEN '{DANGLING}' WHEN pk = placeholder THEN '{PLACEHOLDER}' ELSE '{MATCHED}' END"
+    )

@@ -107,4 +107,13 @@ def classify_rows(star: StarQuery, keep: tuple[str, ...] = ()) -> DataFrame:
     return rows
 
 
+def both_sides(star: StarQuery, fk_name: str) -> DataFrame:
+    """Rows by side in one pass: facts with a partner, facts without one, and parents that nothing refers to. Facts are grouped by key first."""
+    fk = star.fk(fk_name)
+    used = star.fact_rows().groupBy(F.col(f"fk_{fk_name}").alias("__fk")).agg(F.count("*").alias("__n"))
+    parents = star.dims[fk.parent].select(fk.value(fk.parent_keys).alias("__pk"))
+    side = F.when(F.col("__pk").isNull(), F.lit("fact without parent")).when(F.col("__n").isNull(), F.lit("parent without fact")).otherwise(F.lit("both"))
+    return used.join(parents, F.col("__fk") == F.col("__pk"), "full").groupBy(side.alias("side")).agg(F.sum(F.coalesce("__n", F.lit(1))).alias("n"))
+
+
 GOOD = (MATCHED, PLACEHOLDER)

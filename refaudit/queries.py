@@ -13,12 +13,13 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from refaudit import workloads as wl
-from refaudit.functions.keys import money
+from refaudit.functions.keys import money, register_sql
 from refaudit.operators import answers, baselines, cube, diagnostics, estimate, etl, evidence
 from refaudit.operators.evidence import GROUP_FIRST, JOIN_FIRST, KEY, STATUS
 from refaudit.operators.inject import GEOMETRIC, PLAIN, UNIFORM, ZIPF, Errors, duck_sql
 from refaudit.operators.model import Attr, ForeignKey, StarQuery, validate
 from refaudit.operators.partials import Measure
+from refaudit.operators.temporal import asof_left, valid_at
 from refaudit.plans.engine import Engine
 from refaudit.plans.planner import choose_order
 from refaudit.plans.planner import stats as star_stats
@@ -492,6 +493,70 @@ _add(
     f"select kind, count(*) as n_rows, count(*) filter (l_partkey is not null and l_suppkey is not null) as n_keyed, count(pp) as n_matched from (select f.*, p.ps_partkey as pp, p.ps_partkey % 3 as kind from {_F1} left join (select distinct l_partkey as ps_partkey, l_suppkey as ps_suppkey from lineitem where l_linenumber % 2 = 0) p on p.ps_partkey = f.l_partkey and p.ps_suppkey = f.l_suppkey) t group by 1",
 )
 
+_add(
+    "both_sides",
+    lambda spark, d: diagnostics.both_sides(wl.star(spark, d, "w2"), "part"),
+    f"select * from (select 'both' as side, count(*) as n from {_F1} where {_exists(wl.PART)} union all select 'fact without parent', count(*) from {_F1} where l_partkey is null or not {_exists(wl.PART)} "
+    f"union all select 'parent without fact', count(*) from part where p_partkey not in (select l_partkey from {_F1} where l_partkey is not null)) t where n > 0",
+)
+
+
+def sql_function(spark: SparkSession, d: str) -> DataFrame:
+    register_sql(spark)
+    wl.star(spark, d, "w1").fact.createOrReplaceTempView("ra_fact")
+    load(spark, d, "supplier").createOrReplaceTempView("ra_supplier")
+    return spark.sql("select key_status(l_suppkey, s_suppkey, 0) as status, count(*) as n from ra_fact left join ra_supplier on l_suppkey = s_suppkey group by 1")
+
+
+_add("sql_key_status", sql_function, f"select s as status, count(*) as n from (select {_status_sql(_S)} as s from {_F1}) t group by s")
+
+
+def asof_orders(spark: SparkSession, d: str) -> DataFrame:
+    """Each event with the total of its user's latest earlier order."""
+    events = load(spark, d, "events").select("event_id", F.col("user_id").alias("k"), F.col("ts").cast("timestamp").alias("t"))
+    orders = load(spark, d, "orders").groupBy(F.col("o_custkey").alias("k"), F.col("o_orderdate").cast("timestamp").alias("t")).agg(F.max("o_totalprice").alias("price"))
+    return asof_left(events, orders, "k", "t", ["price"]).select("event_id", "price")
+
+
+_add(
+    "asof_join",
+    asof_orders,
+    "select event_id, round(price, 6) as price from events e asof left join (select o_custkey, o_orderdate, max(o_totalprice) as price from orders group by 1, 2) o on e.user_id = o.o_custkey and e.ts >= o.o_orderdate",
+)
+
+
+def valid_versions(spark: SparkSession, d: str) -> DataFrame:
+    """Orders by the version of their customer's segment that holds on the order's day; a version lasts from one of the customer's orders to the next."""
+    orders = load(spark, d, "orders").withColumn("o_orderdate", F.col("o_orderdate").cast("timestamp"))
+    by = Window.partitionBy("o_custkey").orderBy("start")
+    versions = orders.select("o_custkey", F.col("o_orderdate").alias("start")).distinct().withColumn("end", F.lead("start").over(by)).where("end is not null").select(F.col("o_custkey").alias("v_custkey"), "start", "end")
+    return valid_at(orders, versions, ("o_custkey", "v_custkey"), "o_orderdate", "start", "end").agg(F.count("*").alias("n"), F.count("v_custkey").alias("n_valid"))
+
+
+_add(
+    "valid_at_join",
+    valid_versions,
+    "with v as (select o_custkey as c, s, lead(s) over (partition by o_custkey order by s) as e from (select distinct o_custkey, o_orderdate as s from orders)) "
+    "select count(*) as n, count(*) filter (exists (select 1 from v where v.c = o.o_custkey and o.o_orderdate >= v.s and o.o_orderdate < v.e)) as n_valid from orders o",
+)
+
+
+def moving_rate(spark: SparkSession, d: str) -> DataFrame:
+    """Share of bad supplier keys over the seven days up to each ship day; the window runs over days."""
+    s = wl.star(spark, d, "w1")
+    day = F.datediff("l_shipdate", F.lit("1990-01-01"))
+    e = evidence.build(s.with_(fact=s.fact.withColumn("day", day), group=(Attr("day"),)), grain=STATUS)
+    per = e.df.groupBy("day").agg(F.sum("n_rows").alias("n"), F.sum(F.when(~e.matched(s.fks[0]), F.col("n_rows")).otherwise(0)).alias("bad"))
+    week = Window.orderBy("day").rangeBetween(-6, 0)
+    return per.select(F.col("day").cast("long").alias("day"), (F.sum("bad").over(week).cast("double") / F.sum("n").over(week)).alias("bad_rate"))
+
+
+_add(
+    "moving_error_rate",
+    moving_rate,
+    f"select cast(day as bigint) as day, round(cast(sum(bad) over w as double) / sum(n) over w, 6) as bad_rate from (select date_diff('day', date '1990-01-01', cast(l_shipdate as date)) as day, count(*) as n, count(*) filter (l_suppkey is null or not {_exists(_S)}) as bad from {_F1} group by 1) t window w as (order by day range between 6 preceding and current row)",
+)
+
 # --- trends, ranks, sets, streams -------------------------------------------------------------
 
 

@@ -105,6 +105,18 @@ def test_scan_reads_only_what_is_needed(spark):
     assert "l_suppkey" in scan and "l_tax" not in scan.split("ReadSchema")[1]
 
 
+def test_plan_metrics(spark):
+    from refaudit.plans.metrics import plan_metrics, pushed_filters
+
+    star = wl.star(spark, SF, "w1", None).with_(where_fact="l_linenumber = 1")
+    got = plan_metrics(evidence.build(star).df)
+    assert got["python"] == 0 and got["nested_loops"] == 0 and got["broadcast_joins"] + got["sort_merge_joins"] + got["shuffled_hash_joins"] == 1 and got["scans"] == 2
+    assert any("l_linenumber" in f for f in pushed_filters(evidence.build(star).df))
+    # Grouped first, a single key's summary keeps its partitioning for the join and is shuffled once for the roll-up.
+    many = plan_metrics(evidence.build(star, GROUP_FIRST).df)
+    assert many["exchanges"] <= 2
+
+
 def test_planner(spark):
     star = wl.star(spark, SF, "w1")
     small = Stats(6_000_000, 10_000, 60, 80, {"supplier": 1 << 40})

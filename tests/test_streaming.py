@@ -61,3 +61,15 @@ def test_running_evidence(spark, tmp_path):
     marked = audit._marked(spark.read.parquet(f"{tmp_path}/in"), load(spark, SF, "customer"), FK)
     want = {r.event_type: (r.n, r.bad) for r in marked.groupBy("event_type").agg(F.count("*").alias("n"), F.count_if(~F.col("__status").isin("MATCHED", "PLACEHOLDER")).alias("bad")).collect()}
     assert got == want
+
+
+def test_python_source_of_dirty_keys(spark):
+    from refaudit.sources.dirty_stream import DirtyKeys
+
+    spark.dataSource.register(DirtyKeys)
+    stream = spark.readStream.format("dirty_keys").options(rows=300, per_batch=100, parents=50, bad_every=10).load()
+    query = stream.writeStream.format("memory").queryName("dirty").outputMode("append").start()
+    query.processAllAvailable()
+    query.stop()
+    got = spark.table("dirty").agg(F.count("*").alias("n"), F.count_if(F.expr("fk is null")).alias("absent"), F.count_if(F.expr("fk >= 50")).alias("dangling")).first()
+    assert (got.n, got.absent, got.dangling) == (300, 15, 15)
