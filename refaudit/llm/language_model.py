@@ -410,14 +410,18 @@ def average(training: DataFrame, vocab: Vocabulary, p: dict, every: int = TRAIN_
 _tables: dict[str, WordTable] = {}
 
 
+def _table_of(model_id: str, vocab: Vocabulary) -> WordTable:
+    if model_id not in _tables:
+        _tables.clear()
+        _tables[model_id] = WordTable(vocab.describe)
+    return _tables[model_id]
+
+
 def _scorer(vocab: Vocabulary, p: dict | None):
     ln10, model_id = np.log(10), uuid.uuid4().hex
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        if model_id not in _tables:
-            _tables.clear()
-            _tables[model_id] = WordTable(vocab.describe)
-        table = _tables[model_id]
+        table = _table_of(model_id, vocab)
         gates = p["e"] @ p["wx"] + p["b"] if p else None
         for batch in batches:
             for at, raw in blocks(list(batch["text"]), 2 * BLOCK_BYTES):
