@@ -91,8 +91,7 @@ def balance(cells: DataFrame, targets: DataFrame, scratch: Scratch, ceiling: int
         stepped = scratch.keep(both.withColumn("multiplier", F.when(F.col("free"), moved).otherwise(F.col("multiplier"))))
         left = stepped.agg(F.max(F.abs("gap") / (F.col("target") * 1e-7 + 0.25))).first()[0]
         scratch.drop(state)
-        state = stepped.select("source_key", "source_size", "target", "scale", "free", "multiplier", "low", "high")
-        scratch.paths[id(state)] = scratch.paths.pop(id(stepped))
+        state = scratch.stand_in(stepped.select("source_key", "source_size", "target", "scale", "free", "multiplier", "low", "high"), stepped)
         if left is None or left <= 1:
             break
     return state

@@ -157,8 +157,7 @@ def components(edges: DataFrame, scratch: Scratch) -> DataFrame:
         stepped = scratch.keep(least.join(up, "root", "left").select("node", "was", F.least("root", F.coalesce("upper", "root")).alias("root")))
         changed = not stepped.where("root <> was").isEmpty()
         scratch.drop(label)
-        label = stepped.select("node", "root")
-        scratch.paths[id(label)] = scratch.paths.pop(id(stepped))
+        label = scratch.stand_in(stepped.select("node", "root"), stepped)
         if not changed:
             return label
 

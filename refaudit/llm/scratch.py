@@ -31,7 +31,6 @@ class Scratch:
         self.spark = spark
         self.root = f"{shared_root(spark)}/{tag}-{uuid.uuid4().hex}"
         self.n = 0
-        self.paths: dict[int, str] = {}
         atexit.register(self.close)
 
     def keep(self, df: DataFrame) -> DataFrame:
@@ -40,12 +39,19 @@ class Scratch:
         path = f"{self.root}/{self.n}"
         df.write.parquet(path)
         out = self.spark.read.schema(df.schema).parquet(path)
-        self.paths[id(out)] = path
+        out._scratch_path = path
         return out
 
+    @staticmethod
+    def stand_in(table: DataFrame, kept: DataFrame) -> DataFrame:
+        """`table`, which reads the files of `kept` and from now on owns them."""
+        table._scratch_path, kept._scratch_path = kept._scratch_path, None
+        return table
+
     def drop(self, *tables: DataFrame) -> None:
         for table in tables:
-            if path := self.paths.pop(id(table), None):
+            if path := getattr(table, "_scratch_path", None):
+                table._scratch_path = None
                 self._delete(path)
 
     def close(self) -> None:
