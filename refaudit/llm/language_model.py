@@ -39,7 +39,7 @@ from pyspark.sql import functions as F
 
 from refaudit.llm.sampling import fold, held_out
 from refaudit.llm.scratch import Scratch
-from refaudit.llm.words import BLOCK_BYTES, WordTable, blocks
+from refaudit.llm.words import WordTable, blocks
 
 #: Words modelled one by one, words of a class, and open classes for the rest.
 CLOSED, CLASS_WORDS, OPEN = 2048, 64, 32
@@ -48,7 +48,9 @@ CLASSES = CLOSED_CLASSES + OPEN
 WIDTH = STATE = 16
 #: Words whose counts every task knows; 16 bytes each.
 KNOWN = 1 << 18
-LANES = 384
+LANES = 256
+#: Distinct words that a counting task, and a word table, hold at most (but for one block more).
+COUNTED, TABLED = 250_000, 200_000
 STEPS = 48
 SEED_DOCUMENTS, SEED_WINDOWS, SEED_WORDS = 600, 10, 200
 TRAIN_EVERY = 16
@@ -82,7 +84,7 @@ def _counter(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for _, raw in blocks(list(batch["text"])):
             for text in raw:
                 seen.update(text.lower().split())
-            if len(seen) > 500_000:
+            if len(seen) > COUNTED:
                 yield flush()
     if seen:
         yield flush()
@@ -369,7 +371,7 @@ def window_words(raw: list[bytes], every: int) -> tuple[list[bytes], list[bool]]
 
 def _local_trainer(vocab: Vocabulary, p: dict, every: int):
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        trainer, table = Trainer(p, 0.002), WordTable(vocab.describe)
+        trainer, table = Trainer(p, 0.002), WordTable(vocab.describe, TABLED)
         for batch in batches:
             for _, raw in blocks(list(batch["text"])):
                 texts, closed = window_words(raw, every)
@@ -413,7 +415,7 @@ _tables: dict[str, WordTable] = {}
 def _table_of(model_id: str, vocab: Vocabulary) -> WordTable:
     if model_id not in _tables:
         _tables.clear()
-        _tables[model_id] = WordTable(vocab.describe)
+        _tables[model_id] = WordTable(vocab.describe, TABLED)
     return _tables[model_id]
 
 
@@ -424,7 +426,7 @@ def _scorer(vocab: Vocabulary, p: dict | None):
         table = _table_of(model_id, vocab)
         gates = p["e"] @ p["wx"] + p["b"] if p else None
         for batch in batches:
-            for at, raw in blocks(list(batch["text"]), 2 * BLOCK_BYTES):
+            for at, raw in blocks(list(batch["text"])):
                 rows, ends = encode(table, raw)
                 ids = rows["id"].astype(np.int64)
                 found = np.zeros(len(ids))
