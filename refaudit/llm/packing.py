@@ -34,7 +34,7 @@ from refaudit.llm.words import WordTable, blocks
 END_ID = 1
 LONGEST = 2048
 #: Distinct chunks, letter chunks and their ids remembered by a worker before its tables start anew.
-CHUNKS, STEMS, STORED = 800_000, 900_000, 16_000_000
+CHUNKS, STEMS, STORED = 500_000, 600_000, 12_000_000
 #: sequence_id = bucket * BUCKET_SPAN + number.
 BUCKET_SPAN = 1 << 56
 PIECES = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, ids array<int>"
@@ -67,7 +67,8 @@ class ChunkTokenizer:
 
     def _clear(self) -> None:
         self.flat, self.fill = np.empty(1 << 16, np.uint32), 0
-        self.stems: dict[str, tuple[int, int]] = {}
+        self.stems: dict[str, int] = {}
+        self.places = np.empty((1 << 14, 2), np.int32)
 
     def _store(self, ids: np.ndarray) -> int:
         """Place of `ids` in the flat store."""
@@ -85,12 +86,15 @@ class ChunkTokenizer:
             part = stems[k : k + self.JOINED]
             ids = np.array(self.tokenizer.encode(" ".join(part), add_special_tokens=False).ids, np.uint32)
             stops = np.flatnonzero(self.closes[ids]) + 1
-            if len(stops) == len(part):
-                at, sizes = self._store(ids), np.diff(stops, prepend=0)
-                self.stems.update(zip(part, zip((at + stops - sizes).tolist(), sizes.tolist(), strict=True), strict=True))
-            else:  # a letter that lower-cases to something else
-                for stem, own in zip(part, self._encode_each(part), strict=True):
-                    self.stems[stem] = self._store(np.array(own, np.uint32)), len(own)
+            if len(stops) != len(part):  # a letter that lower-cases to something else
+                each = self._encode_each(part)
+                ids = np.array([i for own in each for i in own], np.uint32)
+                stops = np.cumsum([len(own) for own in each])
+            sizes, at, first = np.diff(stops, prepend=0), self._store(ids), len(self.stems)
+            if first + len(part) > len(self.places):
+                self.places = np.concatenate([self.places, np.empty((first + len(part), 2), np.int32)])
+            self.places[first : first + len(part), 0], self.places[first : first + len(part), 1] = at + stops - sizes, sizes
+            self.stems.update(zip(part, range(first, first + len(part)), strict=True))
 
     def _stem(self, text: str, word: bytes) -> str | None:
         """The letters of a chunk that is a pre-token with or without a tail, else None."""
@@ -105,7 +109,7 @@ class ChunkTokenizer:
         stems = list(map(self._stem, texts, words))
         self._learn([s for s in dict.fromkeys(stems) if s is not None and s not in self.stems])
         known = self.stems
-        out = np.array([(0, 0) if s is None else known[s] for s in stems], np.int64).reshape(-1, 2)
+        out = self.places[np.fromiter((0 if s is None else known[s] for s in stems), np.int64, len(stems))].astype(np.int64)
         odd = [i for i, s in enumerate(stems) if s is None]
         for i, ids in zip(odd, self._encode_each([texts[i] for i in odd]), strict=True):
             out[i] = self._store(np.array(ids, np.uint32)), len(ids)
