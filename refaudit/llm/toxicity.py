@@ -47,6 +47,8 @@ GRAMS = (3, 4, 5, 6)
 ROWS_PER_CLASS = 1200
 WINDOWS_PER_ROW = 12
 BATCH = 2048
+#: Distinct words whose inputs a scoring task holds, but for one block more.
+TABLED = 150_000
 #: Training documents that a word needs for a vector of its own, and the share of word vectors left out in training.
 COMMON, DROPPED = 3, 0.3
 #: Standard errors taken off a toxic count.
@@ -346,7 +348,7 @@ def worst_windows(net: Network, texts: list, table: WordTable) -> tuple[np.ndarr
 
 def _scorer(net: Network):
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        table = WordTable(net.project)
+        table = WordTable(net.project, TABLED)
         for batch in batches:
             texts = list(batch["text"])
             if texts:
@@ -377,7 +379,7 @@ def reject(docs: DataFrame, net: Network, cut: float = CUT, text_col: str = "tex
 
     @F.pandas_udf("double")
     def scored(parts: Iterator[pd.Series]) -> Iterator[pd.Series]:
-        table = WordTable(net.project)
+        table = WordTable(net.project, TABLED)
         for part in parts:
             texts = list(part)
             yield pd.Series(net.probability(*worst_windows(net, texts, table)) if net.p else np.full(len(texts), net.base), dtype=float)
