@@ -7,12 +7,11 @@ class's probability in proportion to their counts, with room for words never see
 a proper distribution over all words: P(word) = P(class | state) * P(word | class, state).
 
 Training is truncated backpropagation through time. A seed is trained on the driver from a bounded
-sample; then every task runs over windows of all its training documents (every TRAIN_EVERY-th, the
-first one of each document included) from that seed, and the parameters of all tasks are averaged
-with their token numbers as weights. Scoring carries the state across windows through each whole
-document.
+sample; then every task runs over all tokens of all its training documents, ends included, from that
+seed, and the parameters of all tasks are averaged with their token numbers as weights. Training and
+scoring carry the state across windows through each whole document.
 
-Work at scale: counts are merged in each task before they are shuffled. The most frequent words
+Work at scale: texts are turned into token ids (two bytes each) once, for training and scoring; counts are merged in each task before they are shuffled. The most frequent words
 (a fixed number) are broadcast as hashes and counts; the other words of each document are joined
 with the full table of counts by hash, so the sums are over all words exactly, however many there
 are. Words are known by 64-bit hashes.
@@ -48,14 +47,17 @@ CLASSES = CLOSED_CLASSES + OPEN
 WIDTH = STATE = 16
 #: Words whose counts every task knows; 16 bytes each.
 KNOWN = 1 << 18
-LANES = 256
+#: Documents side by side at most, and tokens that a training or scoring task holds at most (one longer document is held alone).
+LANES, HELD = 512, 1 << 21
 #: Distinct words that a counting task, and a word table, hold at most (but for one block more).
 COUNTED, TABLED = 250_000, 200_000
 STEPS = 48
 SEED_DOCUMENTS, SEED_WINDOWS, SEED_WORDS = 600, 10, 200
-TRAIN_EVERY = 16
+#: Every window of every training document; a larger number is for tests.
+TRAIN_EVERY = 1
 HELD_OUT_REMAINDER = 1
 _END = b" "
+_ID = np.dtype("<i2")
 _ROW = np.dtype([("id", "i4"), ("known", "?"), ("base", "f8"), ("inner", "f8"), ("hash", "i8"), ("kind", "i2")])
 
 
@@ -190,9 +192,13 @@ def advance(p: dict, table: np.ndarray, before: np.ndarray, h: np.ndarray, tape:
     return states, h
 
 
-def _normalised(x: np.ndarray) -> np.ndarray:
-    x = x - x.max(1, keepdims=True)
-    return x - np.log(np.exp(x).sum(1, keepdims=True))
+def _softmax(x: np.ndarray, at: np.ndarray) -> tuple[np.ndarray, float]:
+    """(probabilities, in place of x; sum of the normalised entries `at` of the rows)."""
+    own = x[np.arange(len(x)), at]
+    np.exp(x, out=x)
+    total = x @ np.ones(x.shape[1], x.dtype)
+    x /= total[:, None]
+    return x, float((own - np.log(total)).sum())
 
 
 def _log_softmax_at(x: np.ndarray, at: np.ndarray) -> np.ndarray:
@@ -201,21 +207,24 @@ def _log_softmax_at(x: np.ndarray, at: np.ndarray) -> np.ndarray:
     return own - np.log(np.exp(x, out=x).sum(1))
 
 
-def class_groups(target: np.ndarray) -> tuple[np.ndarray, Iterator[tuple[int, np.ndarray]]]:
-    """(class of each target, (closed class, its rows) of each closed class that occurs)."""
+def class_groups(target: np.ndarray) -> tuple[np.ndarray, list[tuple[int, slice]]]:
+    """(class of each of the sorted targets, (closed class, its rows) of each closed class that occurs)."""
     group = np.where(target < CLOSED, target // CLASS_WORDS, target - CLOSED + CLOSED_CLASSES)
-    order = np.argsort(group, kind="stable")
-    cuts = np.searchsorted(group[order], np.arange(CLOSED_CLASSES + 1))
-    return group, ((k, order[cuts[k] : cuts[k + 1]]) for k in range(CLOSED_CLASSES) if cuts[k + 1] > cuts[k])
+    cuts = np.searchsorted(group, np.arange(CLOSED_CLASSES + 1)).tolist()
+    return group, [(k, slice(cuts[k], cuts[k + 1])) for k in range(CLOSED_CLASSES) if cuts[k + 1] > cuts[k]]
 
 
 def log_probs(p: dict, states: np.ndarray, target: np.ndarray) -> np.ndarray:
     """Natural log P(target) of rows of states; of open words only their class."""
+    order = np.argsort(target, kind="stable")
+    states, target = states[order], target[order]
     group, closed = class_groups(target)
-    out = _log_softmax_at(states @ p["wc"] + p["bc"], group)
+    found = _log_softmax_at(states @ p["wc"] + p["bc"], group)
     for k, rows in closed:
         part = slice(k * CLASS_WORDS, (k + 1) * CLASS_WORDS)
-        out[rows] += _log_softmax_at(states[rows] @ p["wo"][part].T + p["bo"][part], target[rows] - k * CLASS_WORDS)
+        found[rows] += _log_softmax_at(states[rows] @ p["wo"][part].T + p["bo"][part], target[rows] - k * CLASS_WORDS)
+    out = np.empty_like(found)
+    out[order] = found
     return out
 
 
@@ -226,27 +235,26 @@ def gradients(p: dict, before: np.ndarray, target: np.ndarray, h: np.ndarray) ->
     states, last = advance(p, table, before, h, tape)
     flat, want = states.reshape(-1, STATE), target.ravel()
     real = np.flatnonzero(want >= 0)
+    real = real[np.argsort(want[real], kind="stable")]
     g = {k: np.zeros_like(v) for k, v in p.items()}
     dflat = np.zeros_like(flat)
     s, w = flat[real], want[real]
     scale = np.float32(1 / max(1, len(real)))
     group, closed = class_groups(w)
-    logp = _normalised(s @ p["wc"] + p["bc"])
-    loss = -float(logp[np.arange(len(w)), group].sum())
-    d = np.exp(logp)
+    d, found = _softmax(s @ p["wc"] + p["bc"], group)
+    loss = -found
     d[np.arange(len(w)), group] -= 1
     d *= scale
     g["wc"], g["bc"] = s.T @ d, d.sum(0)
     ds = d @ p["wc"].T
     for k, rows in closed:
         part = slice(k * CLASS_WORDS, (k + 1) * CLASS_WORDS)
-        inner = _normalised(s[rows] @ p["wo"][part].T + p["bo"][part])
-        own = (np.arange(len(rows)), w[rows] - k * CLASS_WORDS)
-        loss -= float(inner[own].sum())
-        d = np.exp(inner)
-        d[own] -= 1
+        near, own = s[rows], w[rows] - k * CLASS_WORDS
+        d, found = _softmax(near @ p["wo"][part].T + p["bo"][part], own)
+        loss -= found
+        d[np.arange(len(own)), own] -= 1
         d *= scale
-        g["wo"][part], g["bo"][part] = d.T @ s[rows], d.sum(0)
+        g["wo"][part], g["bo"][part] = d.T @ near, d.sum(0)
         ds[rows] += d @ p["wo"][part]
     dflat[real] = ds
     dstates = dflat.reshape(states.shape)
@@ -263,7 +271,9 @@ def gradients(p: dict, before: np.ndarray, target: np.ndarray, h: np.ndarray) ->
         dgates[t, :, : 2 * STATE], dgates[t, :, 2 * STATE :] = drz, dc
         dh = (dh * (1 - z) + drh * r + drz @ p["u"].T) * go
     dtable = np.zeros_like(table)
-    np.add.at(dtable, before.ravel(), dgates.reshape(-1, 3 * STATE))
+    order = np.argsort(before.ravel(), kind="stable")
+    tokens, first = np.unique(before.ravel()[order], return_index=True)
+    dtable[tokens] = np.add.reduceat(dgates.reshape(-1, 3 * STATE)[order], first)
     g["e"], g["wx"], g["b"] = dtable @ p["wx"].T, p["e"].T @ dtable, dtable.sum(0)
     return g, last, loss * float(scale)
 
@@ -358,31 +368,35 @@ def _spread_windows(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         yield pd.DataFrame(rows, columns=["doc_id", "start", "text"])
 
 
-def window_words(raw: list[bytes], every: int) -> tuple[list[bytes], list[bool]]:
-    """Every `every`-th window of the tokens of each text, and its first, as texts of their own; whether each one's last token is the end."""
-    texts, closed = [], []
-    for text in raw:
-        words = text.lower().split()
-        for at in range(0, len(words) + 1, STEPS * every):
-            texts.append(b" ".join(words[at : at + STEPS]))
-            closed.append(at + STEPS > len(words))
-    return texts, closed
+def id_blocks(column: list[bytes], limit: int | None = None) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
+    """(index of the first document, ids, offsets) of runs of consecutive documents of up to HELD tokens."""
+    at, held, size, limit = 0, [], 0, 2 * (limit or HELD)
+    for i, raw in enumerate([*column, None]):
+        if held and (raw is None or size + len(raw) > limit):
+            yield at, np.frombuffer(b"".join(held), _ID), np.concatenate([[0], np.cumsum([len(x) // 2 for x in held])])
+            at, held, size = i, [], 0
+        if raw is not None:
+            held.append(raw)
+            size += len(raw)
+
+
+def lanes_for(ends: np.ndarray) -> int:
+    """As many lanes as the longest document lets be about equally long."""
+    size = np.diff(ends)
+    return int(np.clip(size.sum() // max(1, size.max()), 1, LANES))
 
 
-def _local_trainer(vocab: Vocabulary, p: dict, every: int):
+def _local_trainer(p: dict, every: int):
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        trainer, table = Trainer(p, 0.002), WordTable(vocab.describe, TABLED)
+        trainer = Trainer(p, 0.002)
         for batch in batches:
-            for _, raw in blocks(list(batch["text"])):
-                texts, closed = window_words(raw, every)
-                rows, ends = encode(table, texts)
-                # A window that stops inside a document has no end token.
-                keep = np.ones(len(rows), bool)
-                keep[ends[1:][~np.array(closed)] - 1] = False
-                ids, cuts = rows["id"].astype(np.int64)[keep], np.concatenate([[0], np.cumsum(keep)])[ends]
-                width = max(1, min(256, len(cuts) // 4))
+            column = list(batch["ids"])
+            if every > 1:
+                column = [raw[k : k + 2 * STEPS] for raw in column for k in range(0, len(raw), 2 * STEPS * every)]
+            for _, ids, ends in id_blocks(column):
+                width = lanes_for(ends)
                 h = np.zeros((width, STATE), np.float32)
-                for before, target, _ in streams(ids, cuts, width):
+                for before, target, _ in streams(ids, ends, width):
                     h, _ = trainer.window(before, target, h[: before.shape[1]])
         if trainer.tokens:
             yield pd.DataFrame({"name": list(p), "weight": float(trainer.tokens), "v": [(trainer.p[k].ravel() * np.float64(trainer.tokens)).tolist() for k in p]})
@@ -390,9 +404,9 @@ def _local_trainer(vocab: Vocabulary, p: dict, every: int):
     return run
 
 
-def average(training: DataFrame, vocab: Vocabulary, p: dict, every: int = TRAIN_EVERY) -> dict:
-    """Parameters after one round of local training in every task, weighted by its tokens."""
-    parts = training.select("text").mapInPandas(_local_trainer(vocab, p, every), "name string, weight double, v array<double>")
+def average(encoded: DataFrame, p: dict, every: int = TRAIN_EVERY) -> dict:
+    """Parameters after one round of local training in every task over the `ids` of its documents, weighted by its tokens."""
+    parts = encoded.select("ids").mapInPandas(_local_trainer(p, every), "name string, weight double, v array<double>")
     spread = parts.select("name", "weight", F.posexplode("v").alias("at", "value"))
     sums = spread.groupBy("name", "at").agg((F.sum("value") / F.sum("weight")).alias("value")).toPandas()
     if not len(sums):
@@ -408,7 +422,7 @@ def average(training: DataFrame, vocab: Vocabulary, p: dict, every: int = TRAIN_
 # --- scoring ----------------------------------------------------------------------------------
 
 
-#: The word table of the model that this worker scores with, for its next task.
+#: The word table of the vocabulary that this worker encodes with, for its next task.
 _tables: dict[str, WordTable] = {}
 
 
@@ -419,37 +433,74 @@ def _table_of(model_id: str, vocab: Vocabulary) -> WordTable:
     return _tables[model_id]
 
 
-def _scorer(vocab: Vocabulary, p: dict | None):
-    ln10, model_id = np.log(10), uuid.uuid4().hex
+ENCODED = "doc_id long, held_out boolean, n_tokens long, known long, base double, inner double, rest array<struct<hash:long,kind:int,n:int>>, ids binary"
+
+
+def _encoder(vocab: Vocabulary):
+    """doc_id, held_out and text to what the vocabulary alone tells of a document, and its token ids."""
+    model_id = uuid.uuid4().hex
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         table = _table_of(model_id, vocab)
-        gates = p["e"] @ p["wx"] + p["b"] if p else None
         for batch in batches:
             for at, raw in blocks(list(batch["text"])):
                 rows, ends = encode(table, raw)
-                ids = rows["id"].astype(np.int64)
-                found = np.zeros(len(ids))
-                h = np.zeros((LANES, STATE), np.float32)
-                for before, target, place in streams(ids, ends, LANES) if p else ():
-                    states, h = advance(p, gates, before, h[: before.shape[1]])
-                    real = np.flatnonzero(target.ravel() >= 0)
-                    found[place.ravel()[real]] = log_probs(p, states.reshape(-1, STATE)[real], target.ravel()[real]) / ln10
                 known = rows["known"]
                 add = lambda x: np.add.reduceat(x, ends[:-1])
-                rest = [np.unique(rows["hash"][a:b][~known[a:b]], return_index=True, return_counts=True) for a, b in zip(ends[:-1], ends[1:], strict=True)]
+                ids = rows["id"].astype(_ID).tobytes()
                 own = slice(at, at + len(raw))
                 yield pd.DataFrame(
                     {
                         "doc_id": batch["doc_id"].to_numpy()[own], "held_out": batch["held_out"].to_numpy()[own], "n_tokens": np.diff(ends),
-                        "known": add(known.astype(np.int64)), "base": add(np.where(known, rows["base"], 0)), "model": add(found + np.where(known, rows["inner"], 0)),
-                        "rest": [[(int(x), int(rows["kind"][a + i]), int(n)) for x, i, n in zip(*r, strict=True)] for r, a in zip(rest, ends[:-1], strict=True)],
+                        "known": add(known.astype(np.int64)), "base": add(np.where(known, rows["base"], 0)), "inner": add(np.where(known, rows["inner"], 0)),
+                        "rest": rare_words(rows, ends), "ids": [ids[2 * a : 2 * b] for a, b in zip(ends[:-1], ends[1:], strict=True)],
                     }
                 )
 
     return run
 
 
+def rare_words(rows: np.ndarray, ends: np.ndarray) -> list[list[tuple[int, int, int]]]:
+    """(hash, kind, times) of the words of each document that not every task knows."""
+    at = np.flatnonzero(~rows["known"])
+    if not len(at):
+        return [[] for _ in ends[1:]]
+    doc, h = np.searchsorted(ends, at, side="right") - 1, rows["hash"][at]
+    order = np.lexsort((h, doc))
+    doc, h = doc[order], h[order]
+    first = np.flatnonzero(np.concatenate([[True], (doc[1:] != doc[:-1]) | (h[1:] != h[:-1])]))
+    found = list(zip(h[first].tolist(), rows["kind"][at[order[first]]].tolist(), np.diff(np.append(first, len(h))).tolist(), strict=True))
+    cuts = np.searchsorted(doc[first], np.arange(len(ends))).tolist()
+    return [found[a:b] for a, b in zip(cuts[:-1], cuts[1:], strict=True)]
+
+
+def _network_scorer(p: dict | None):
+    """Adds `model`, log10 P of a document without the words it does not know, to rows with ids and inner; ids are left out."""
+    ln10 = np.log(10)
+
+    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        gates = p["e"] @ p["wx"] + p["b"] if p else None
+        for batch in batches:
+            model = batch["inner"].to_numpy(np.float64, copy=True)
+            for at, ids, ends in id_blocks(list(batch["ids"])) if p else ():
+                found, width = np.zeros(len(ids)), lanes_for(ends)
+                h = np.zeros((width, STATE), np.float32)
+                for before, target, place in streams(ids, ends, width):
+                    states, h = advance(p, gates, before, h[: before.shape[1]])
+                    real = np.flatnonzero(target.ravel() >= 0)
+                    found[place.ravel()[real]] = log_probs(p, states.reshape(-1, STATE)[real], target.ravel()[real]) / ln10
+                model[at : at + len(ends) - 1] += np.add.reduceat(found, ends[:-1])
+            yield batch.drop(columns=["ids", "inner"]).assign(model=model)
+
+    return run
+
+
+def _scorer(vocab: Vocabulary, p: dict | None):
+    """Both steps in a row."""
+    first, then = _encoder(vocab), _network_scorer(p)
+    return lambda batches: then(first(batches))
+
+
 def score(docs: DataFrame, text_col: str = "text", id_col: str = "doc_id", remainder: int = HELD_OUT_REMAINDER, scratch: Scratch | None = None, seed_documents: int = SEED_DOCUMENTS, every: int = TRAIN_EVERY) -> DataFrame:
     """One row per document: doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score."""
     scratch = scratch or Scratch(docs.sparkSession, "lm")
@@ -457,14 +508,13 @@ def score(docs: DataFrame, text_col: str = "text", id_col: str = "doc_id", remai
     training = held.where("doc_id is not null and not held_out")
     counts = scratch.keep(count_words(training))
     vocab = vocabulary(counts)
+    rows = scratch.keep(held.mapInPandas(_encoder(vocab), ENCODED).withColumn("row_id", F.monotonically_increasing_id()))
     model = None
     if vocab.tokens:
         ids = training.select("doc_id").orderBy(F.xxhash64("doc_id"), "doc_id").limit(seed_documents)
         # A bounded number of ids, and of windows of their texts, for the seed alone.
         seed = training.join(F.broadcast(ids.distinct()), "doc_id", "left_semi").mapInPandas(_spread_windows, "doc_id long, start long, text string").toPandas()
-        model = average(training, vocab, train_seed(vocab, list(seed.sort_values(["doc_id", "start", "text"], kind="stable")["text"])), every)
-    scored = held.mapInPandas(_scorer(vocab, model), "doc_id long, held_out boolean, n_tokens long, known long, base double, model double, rest array<struct<hash:long,kind:int,n:int>>")
-    rows = scratch.keep(scored.withColumn("row_id", F.monotonically_increasing_id()))
+        model = average(rows.where("doc_id is not null and not held_out"), train_seed(vocab, list(seed.sort_values(["doc_id", "start", "text"], kind="stable")["text"])), every)
     # Words that not every task knows: their counts come by a join on the hash.
     rest = rows.select("row_id", F.explode("rest").alias("w")).select("row_id", F.col("w.hash").alias("hash"), F.col("w.kind").alias("kind"), F.col("w.n").alias("times"))
     kinds = F.array(*(F.lit(float(t + 0.5 * (d + 1))) for t, d in zip(vocab.open_tokens, vocab.open_distinct, strict=True)))
@@ -475,7 +525,8 @@ def score(docs: DataFrame, text_col: str = "text", id_col: str = "doc_id", remai
         F.sum(F.col("times") * F.log10(c / F.element_at(kinds, F.col("kind") + 1))).alias("more_model"),
     )
     more = lambda name: F.coalesce(name, F.lit(0))
-    out = rows.drop("rest").join(found, "row_id", "left")
+    scored = rows.drop("rest").mapInPandas(_network_scorer(model), "doc_id long, held_out boolean, n_tokens long, known long, base double, row_id long, model double")
+    out = scored.join(found, "row_id", "left")
     return out.select(
         "doc_id", "held_out", "n_tokens", (F.col("known") + more("more_known")).alias("n_known"), F.lit(vocab.tokens).cast("long").alias("train_tokens"),
         (F.col("base") + more("more_base")).alias("base_score"), (F.col("model") + more("more_model")).alias("score") if model else F.lit(0.0).alias("score"),

@@ -345,6 +345,36 @@ def test_lm_beats_its_base_on_held_out(given_docs):
     assert (out.score > out.base_score).mean() > 0.9
 
 
+def test_lm_learns_from_the_ends_of_long_texts(spark):
+    rng = np.random.default_rng(6)
+    texts = {i: [f"w{k}" for k in rng.integers(0, 50, 400)] for i in range(12)}
+    ids = spark.createDataFrame([(i,) for i in texts], "doc_id long").where(F.crc32(F.col("doc_id").cast("string").cast("binary")) % 5 != 1)
+    seed = ids.orderBy(F.xxhash64("doc_id"), "doc_id").first().doc_id
+    out = []
+    for turned in (False, True):
+        # The same words, in another order from the 101st on, in texts that the seed does not see.
+        rows = [(i, " ".join(w if i == seed or not turned else w[:100] + sorted(w[100:]))) for i, w in texts.items()]
+        got = language_model.score(spark.createDataFrame(rows, "doc_id long, text string"), seed_documents=1).collect()
+        out.append({r.doc_id: r.score for r in got}[seed])
+    assert out[0] != out[1]
+
+
+def test_lm_training_carries_state_over_all_tokens(spark):
+    vocab = language_model.vocabulary(spark.createDataFrame(make_vocabulary()))
+    p = language_model.fresh(vocab)
+    p["wc"] = np.random.default_rng(7).normal(size=p["wc"].shape).astype(np.float32)
+    text = " ".join(f"w{k}" for k in np.random.default_rng(8).integers(0, 300, 500))
+    coded = pd.concat(language_model._encoder(vocab)(iter([pd.DataFrame({"doc_id": [1], "held_out": [False], "text": [text]})])))
+    got = {r.name: np.array(r.v) / r.weight for r in pd.concat(language_model._local_trainer(p, language_model.TRAIN_EVERY)(iter([coded]))).itertuples(index=False)}
+    ids = language_model.encode(WordTable(vocab.describe), [text.encode()])[0]["id"].astype(np.int64)
+    trainer, h = language_model.Trainer(p, 0.002), np.zeros((1, language_model.STATE), np.float32)
+    for at in range(0, len(ids), language_model.STEPS):
+        before = np.array([ids[k - 1] if k else language_model.START for k in range(at, min(len(ids), at + language_model.STEPS))])
+        h, _ = trainer.window(before[:, None], ids[at : at + language_model.STEPS, None], h)
+    assert trainer.tokens == len(ids) == 501
+    assert all(np.allclose(got[k], trainer.p[k].ravel(), atol=1e-4) for k in p)
+
+
 # --- language id ------------------------------------------------------------------------------
 
 
