@@ -1,14 +1,14 @@
 """Quality rules: hashed n-gram log-likelihood ratio of a trusted target against the raw corpus.
 
 Words and word pairs of whole texts fall into a fixed number of bins; two multinomials with additive
-smoothing are counted, one over all documents and one over a bounded sample of the documents with a
-trusted label (all of them up to the bound). A
+smoothing are counted, one over all documents and one over all documents with a trusted label. A
 document's score is its mean log ratio per n-gram (so length does not count), and every document is
 kept or not by one fixed threshold, after base rules on its length and repetition.
 
-Work at scale: counting is one pass per multinomial with one table of bins in each task, whose
-non-zero rows are summed by Spark; the model has a fixed size whatever the corpus. Scoring is one
-pass without a shuffle.
+Work at scale: counting has one table of bins in each task, whose non-zero rows are summed by Spark;
+the model has a fixed size whatever the corpus. The raw counts take one pass. The trusted ids are
+broadcast in blocks of bounded size, one pass over the documents for each, so no text is shuffled.
+Scoring is one pass without a shuffle.
 
 Edge cases: a null text has no words and fails the base rules, as does an empty one; its score is 0.
 Labels with null or repeated doc_ids add nothing; without any trusted document both multinomials
@@ -26,14 +26,13 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from refaudit.llm.sampling import label_sample
 from refaudit.llm.words import WordTable, blocks, per_text
 
 BINS = 1 << 16
 SMOOTHING = 0.5
 THRESHOLD = -0.15
-#: About so many trusted documents, whole, make the target multinomial; the raw one counts all documents.
-TARGET_ROWS = 30_000
+#: Trusted ids that are broadcast at once, about.
+BLOCK_IDS = 1 << 20
 MIN_WORDS = 50
 MAX_REPEAT_PERCENT = 50
 SYMBOLS = b"#*$%&|<>"
@@ -87,13 +86,16 @@ def count_grams(docs: DataFrame, text_col: str = "text", bins: int = BINS) -> np
     return out
 
 
-def fit(docs: DataFrame, labels: DataFrame, text_col: str = "text", id_col: str = "doc_id", bins: int = BINS, rows: int = TARGET_ROWS) -> np.ndarray:
+def fit(docs: DataFrame, labels: DataFrame, text_col: str = "text", id_col: str = "doc_id", bins: int = BINS, block_ids: int = BLOCK_IDS) -> np.ndarray:
     """Log ratio of each bin. `labels` has doc_id and quality; quality 1 marks the trusted documents."""
     raw = count_grams(docs, text_col, bins)
-    trusted = label_sample(labels.where("quality = 1"), "quality", rows, without_fold=None)
-    # A bounded number of ids: texts stay where they are.
-    chosen = docs.withColumn("__id", F.col(id_col).cast("long")).join(F.broadcast(trusted.select(F.col("doc_id").alias("__id"))), "__id", "left_semi")
-    target = count_grams(chosen, text_col, bins)
+    trusted = labels.where("quality = 1").select(F.col("doc_id").cast("long").alias("__id")).where("__id is not null").distinct()
+    n = -(-trusted.count() // block_ids)
+    held, target = docs.withColumn("__id", F.col(id_col).cast("long")), np.zeros(bins)
+    for k in range(n):
+        # A bounded number of ids: texts stay where they are.
+        block = trusted.where(F.pmod(F.xxhash64("__id"), F.lit(n)) == k)
+        target += count_grams(held.join(F.broadcast(block), "__id", "left_semi"), text_col, bins)
     if not target.sum():
         return np.zeros(bins)
     smooth = lambda c: np.log((c + SMOOTHING) / (c.sum() + SMOOTHING * bins))

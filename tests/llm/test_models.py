@@ -96,6 +96,16 @@ def test_rules_ratio_equals_brute_force(spark):
     assert quality_rules.judge(table.limit(0), ratio).count() == 0
 
 
+def test_rules_target_counts_every_trusted_document(spark):
+    table = spark.range(40_000).select(F.col("id").alias("doc_id"), F.concat(F.lit("common w"), F.col("id").cast("string")).alias("text"))
+    known = spark.range(-5, 36_000).select(F.col("id").alias("doc_id"), F.lit(1).alias("quality")).unionByName(spark.range(10).select(F.col("id").alias("doc_id"), F.lit(1).alias("quality")))
+    raw, target = quality_rules.count_grams(table), quality_rules.count_grams(table.where("doc_id < 36000"))
+    smooth = lambda c: np.log((c + 0.5) / (c.sum() + 0.5 * len(c)))
+    want = smooth(target) - smooth(raw)
+    assert np.allclose(quality_rules.fit(table, known), want)
+    assert np.allclose(quality_rules.fit(table, known, block_ids=10_000), want)
+
+
 def test_rules_keep_clean_documents(given_docs, given_labels):
     got = quality_rules.judge(given_docs, quality_rules.fit(given_docs, given_labels)).join(given_labels, "doc_id").where("not base_failed").toPandas()
     assert got[got.quality == 1].kept.mean() > 0.98 and got[got.quality == 0].kept.mean() < 0.2
