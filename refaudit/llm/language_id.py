@@ -6,7 +6,8 @@ pairwise margins. Families are those of a fixed table of language codes; a learn
 not in it is a family of its own.
 
 Work at scale: training uses a bounded, documented sample of labelled rows whose n-gram frequencies
-are made on the executors; scoring is one pass without a shuffle, in which a text's margins are
+are made on the executors; of the languages only the MAX_LANGUAGES most frequent are learned, and
+documents of any other get one of those; scoring is one pass without a shuffle, in which a text's margins are
 means of looked-up weights over all its n-grams.
 
 Edge cases: a null text, or one without a letter, is `und` with score 0. A letter-bearing text
