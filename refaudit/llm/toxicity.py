@@ -45,7 +45,8 @@ GRAM_BINS = 1 << 20
 GRAMS = (3, 4, 5, 6)
 #: About so many labelled rows of each class, and so many windows of each, train the network.
 ROWS_PER_CLASS = 1200
-WINDOWS_PER_ROW = 12
+#: Training windows of one text where all windows of all sampled texts are more than so many in sum; else all.
+WINDOWS_PER_ROW, TRAIN_WINDOWS = 12, 16_384
 BATCH = 2048
 #: Distinct words whose inputs a scoring task holds, but for one block more.
 TABLED = 150_000
@@ -160,13 +161,31 @@ def window_starts(n: int) -> range:
     return range(0, max(1, n - (WINDOW - STRIDE)), STRIDE) if n else range(0)
 
 
-def _windows(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+def _window_numbers(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    for batch in batches:
+        texts = (text.encode("utf-8", "surrogatepass") if isinstance(text, str) else b"" for text in batch["text"])
+        yield pd.DataFrame({"n": [len(window_starts(len(raw.split()))) for raw in texts]})
+
+
+def windows_per_row(numbers: list[int], total: int | None = None) -> int:
+    """How many windows of each text train: as many as keep their sum within TRAIN_WINDOWS, but WINDOWS_PER_ROW at least."""
+    n, total = np.sort(np.asarray(numbers, np.int64)), TRAIN_WINDOWS if total is None else total
+    if n.sum() <= total:
+        return max(WINDOWS_PER_ROW, int(n[-1]) if len(n) else 0)
+    sums = np.concatenate([[0], np.cumsum(n)[:-1]])
+    left = np.arange(len(n), 0, -1)
+    # Up to the first text that its own number would not fit, all are taken whole; the rest share what is left.
+    k = int(np.argmax(sums + n * left > total))
+    return max(WINDOWS_PER_ROW, int((total - sums[k]) // left[k]))
+
+
+def _windows(batches: Iterator[pd.DataFrame], most: int) -> Iterator[pd.DataFrame]:
     for batch in batches:
         rows = []
         for (doc, label), text in zip(zip(batch["doc_id"], batch["label"], strict=True), batch["text"], strict=True):
             words = (text or "").encode("utf-8", "surrogatepass").lower().split() if isinstance(text, str) else []
             starts = window_starts(len(words))
-            picked = starts if len(starts) <= WINDOWS_PER_ROW else [starts[k * len(starts) // WINDOWS_PER_ROW] for k in range(WINDOWS_PER_ROW)]
+            picked = starts if len(starts) <= most else [starts[k * len(starts) // most] for k in range(most)]
             rows += [(doc, label, s, b" ".join(words[s : s + WINDOW])) for s in picked]
         yield pd.DataFrame(rows, columns=["doc_id", "label", "start", "words"])
 
@@ -363,7 +382,9 @@ def fit(docs: DataFrame, labels: DataFrame, label_col: str = "toxic", text_col:
     sample = label_sample(labels, label_col, rows)
     held = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
     # The sample has a bounded number of narrow rows.
-    cut = held.join(F.broadcast(sample), "doc_id").mapInPandas(_windows, "doc_id long, label int, start long, words binary").toPandas()
+    chosen = held.join(F.broadcast(sample), "doc_id")
+    most = windows_per_row([r["n"] for r in chosen.select("text").mapInPandas(_window_numbers, "n long").collect()])
+    cut = chosen.mapInPandas(lambda batches: _windows(batches, most), "doc_id long, label int, start long, words binary").toPandas()
     return train(cut.sort_values(["doc_id", "start", "words"], kind="stable").reset_index(drop=True))
 
 

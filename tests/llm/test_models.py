@@ -235,6 +235,22 @@ def test_toxicity_learns_words_and_prefixes(spark):
     assert out[out.label == 1].predicted.mean() > 0.85 and out[out.label == 0].predicted.mean() < 0.1
 
 
+def test_toxicity_trains_on_all_windows_of_few_long_texts(spark, monkeypatch):
+    seen = []
+    monkeypatch.setattr(toxicity, "train", lambda sample: seen.append(sample))
+    words = [f"w{k}" for k in range(2000)]
+    table = spark.createDataFrame([(i, " ".join(words)) for i in range(8)], "doc_id long, text string")
+    toxicity.fit(table, spark.createDataFrame([(i, 1, i % 2) for i in range(8)], "doc_id long, quality int, toxic int"))
+    for _, rows in seen[0].groupby("doc_id"):
+        assert {w for text in rows["words"] for w in text.decode().split()} == set(words)
+    rng = np.random.default_rng(9)
+    for _ in range(50):
+        n, total = rng.integers(0, 200, rng.integers(1, 60)), int(rng.integers(1, 4000))
+        most = toxicity.windows_per_row(n.tolist(), total)
+        best = max([c for c in range(n.max() + 1) if np.minimum(n, c).sum() <= total])
+        assert most == max(toxicity.WINDOWS_PER_ROW, best)
+
+
 def test_reject_keeps_columns(spark):
     table = docs(spark)
     net = toxicity.Network(base=0.0)
