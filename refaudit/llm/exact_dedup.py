@@ -6,8 +6,8 @@ shelf, and the shelf number with the place on it is the name. Then adjacent name
 pairs named in the same way until each text has one name. No step trusts a hash to tell blocks
 apart: where two distinct blocks share a 64-bit hash, the block itself decides.
 
-Work at scale: every byte of text crosses the network once at most, and equal blocks are merged
-before they do, so a text with a third of all rows costs one row per task. Only hashes and names
+Work at scale: a distinct block of text crosses the network twice, to be merged and to be put on its
+shelf; equal blocks are merged in each task before they do, so a text with a third of all rows costs one row per task. Only hashes and names
 travel after that. The number of rounds is the logarithm of the blocks in the longest text.
 
 Edge cases: a null text equals the empty text, which is a group like any other. Rows that share a
@@ -21,6 +21,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from refaudit.llm.names import own
 from refaudit.llm.scratch import Scratch
 
 BLOCK_BYTES = 8192
@@ -99,10 +100,14 @@ def exact_groups(docs: DataFrame, text_col: str = "text", id_col: str = "doc_id"
 
 def deduplicate(docs: DataFrame, text_col: str = "text", id_col: str = "doc_id") -> DataFrame:
     """The rows of `docs` that stay, with all their columns; rows that repeat a kept doc_id with the same text go too."""
-    groups = exact_groups(docs, text_col, id_col)
-    keep = groups.where("kept").select(F.col("doc_id").alias("__id"), F.col("text_sha256").alias("__sha"))
+    scratch = Scratch(docs.sparkSession, "exact")
+    groups = scratch.keep(exact_groups(docs, text_col, id_col, scratch=scratch))
+    key_id, key_sha, nth = own("id", "sha", "nth")
     sha = F.sha2(F.coalesce(F.col(text_col), F.lit("")).cast("binary"), 256)
-    marked = docs.withColumn("__own", sha).withColumn("__nth", F.row_number().over(Window.partitionBy(F.col(id_col), F.col("__own")).orderBy(F.lit(1))))
-    right = keep
-    cond = F.col(id_col).cast("long").eqNullSafe(F.col("__id")) & (F.col("__own") == F.col("__sha"))
-    return marked.where("__nth = 1").join(right, cond, "left_semi").drop("__own", "__nth")
+    at = F.col(id_col).cast("long").eqNullSafe(F.col(key_id)) & (sha == F.col(key_sha))
+    rows = groups.groupBy(F.col("doc_id").alias(key_id), F.col("text_sha256").alias(key_sha)).agg(F.max("kept").alias("kept"), F.count("*").alias("n"))
+    keys = [key_id, key_sha]
+    left = docs.join(rows.where("not kept or n > 1").select(*keys), at, "left_anti")
+    # Only rows that repeat both id and text of a row that stays are numbered.
+    once = docs.join(rows.where("kept and n > 1").select(*keys), at, "left_semi").withColumn(nth, F.row_number().over(Window.partitionBy(F.col(id_col).cast("long"), sha).orderBy(F.lit(1))))
+    return left.unionByName(once.where(F.col(nth) == 1).drop(nth))

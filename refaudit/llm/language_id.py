@@ -27,8 +27,9 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from refaudit.llm.frames import map_frames
 from refaudit.llm.sampling import fold, held_out
-from refaudit.llm.words import blocks
+from refaudit.llm.words import blocks, utf8
 
 BINS = 1 << 12
 ORDERS = (2, 3)
@@ -203,7 +204,7 @@ def fit(docs: DataFrame, text_col: str = "text", id_col: str = "doc_id", lang_co
     below = F.lit(False)
     for r in counts:
         below = below | ((F.col("label") == r["label"]) & (toss < -(-1_000_000 * per // r["n"])))
-    sample = usable.where(below).select("label", "text").mapInPandas(_featurise, "label string, x array<float>").toPandas()
+    sample = map_frames(usable.where(below).select("label", "text"), _featurise, "label string, x array<float>").toPandas()
     if not len(sample):
         return None
     order = np.argsort(sample["label"].to_numpy(str), kind="stable")
@@ -220,7 +221,7 @@ def _predictor(model: Model | None):
                 chosen, sure = model.decide(sums / np.maximum(1, counts)[:, None] + model.biases)
                 lang[at : at + len(raw)], score[at : at + len(raw)] = [model.languages[c] for c in chosen], sure
             for i, text in enumerate(texts):
-                if not isinstance(text, str) or not any(map(str.isalpha, text)):
+                if not any(map(str.isalpha, utf8(text).decode("utf-8", "replace"))):
                     lang[i], score[i] = UNDETERMINED, 0.0
             if len(texts):
                 yield pd.DataFrame({"doc_id": batch["doc_id"].to_numpy(), "held_out": batch["held_out"].to_numpy(), "lang_pred": lang, "score": score})
@@ -231,4 +232,4 @@ def _predictor(model: Model | None):
 def identify(docs: DataFrame, model: Model | None, text_col: str = "text", id_col: str = "doc_id") -> DataFrame:
     """One row per document: doc_id, held_out, lang_pred, score."""
     held = docs.select(F.col(id_col).cast("long").alias("doc_id"), held_out(id_col).alias("held_out"), F.col(text_col).alias("text"))
-    return held.mapInPandas(_predictor(model), "doc_id long, held_out boolean, lang_pred string, score double")
+    return map_frames(held, _predictor(model), "doc_id long, held_out boolean, lang_pred string, score double")

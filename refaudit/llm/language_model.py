@@ -36,9 +36,10 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from refaudit.llm.frames import kept, map_frames
 from refaudit.llm.sampling import fold, held_out
 from refaudit.llm.scratch import Scratch
-from refaudit.llm.words import WordTable, blocks
+from refaudit.llm.words import WordTable, blocks, utf8
 
 #: Words modelled one by one, words of a class, and open classes for the rest.
 CLOSED, CLASS_WORDS, OPEN = 2048, 64, 32
@@ -94,7 +95,7 @@ def _counter(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
 
 def count_words(training: DataFrame, text_col: str = "text") -> DataFrame:
     """hash, kind (open class) and number of each word and of the end, over all training texts."""
-    parts = training.select(F.col(text_col).alias("text")).mapInPandas(_counter, "hash long, kind int, n long")
+    parts = map_frames(training.select(F.col(text_col).alias("text")), _counter, "hash long, kind int, n long")
     return parts.groupBy("hash").agg(F.min("kind").alias("kind"), F.sum("n").alias("n"))
 
 
@@ -361,10 +362,10 @@ def _spread_windows(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
     for batch in batches:
         rows = []
         for doc, text in zip(batch["doc_id"], batch["text"], strict=True):
-            words = text.split() if isinstance(text, str) else []
+            words = utf8(text).split()
             starts = range(0, len(words), SEED_WORDS)
             picked = starts if len(starts) <= SEED_WINDOWS else [starts[k * len(starts) // SEED_WINDOWS] for k in range(SEED_WINDOWS)]
-            rows += [(doc, s, " ".join(words[s : s + SEED_WORDS])) for s in picked]
+            rows += [(doc, s, b" ".join(words[s : s + SEED_WORDS])) for s in picked]
         yield pd.DataFrame(rows, columns=["doc_id", "start", "text"])
 
 
@@ -406,7 +407,7 @@ def _local_trainer(p: dict, every: int):
 
 def average(encoded: DataFrame, p: dict, every: int = TRAIN_EVERY) -> dict:
     """Parameters after one round of local training in every task over the `ids` of its documents, weighted by its tokens."""
-    parts = encoded.select("ids").mapInPandas(_local_trainer(p, every), "name string, weight double, v array<double>")
+    parts = map_frames(encoded.select("ids"), _local_trainer(p, every), "name string, weight double, v array<double>", 2 * HELD)
     spread = parts.select("name", "weight", F.posexplode("v").alias("at", "value"))
     sums = spread.groupBy("name", "at").agg((F.sum("value") / F.sum("weight")).alias("value")).toPandas()
     if not len(sums):
@@ -422,17 +423,6 @@ def average(encoded: DataFrame, p: dict, every: int = TRAIN_EVERY) -> dict:
 # --- scoring ----------------------------------------------------------------------------------
 
 
-#: The word table of the vocabulary that this worker encodes with, for its next task.
-_tables: dict[str, WordTable] = {}
-
-
-def _table_of(model_id: str, vocab: Vocabulary) -> WordTable:
-    if model_id not in _tables:
-        _tables.clear()
-        _tables[model_id] = WordTable(vocab.describe, TABLED)
-    return _tables[model_id]
-
-
 ENCODED = "doc_id long, held_out boolean, n_tokens long, known long, base double, inner double, rest array<struct<hash:long,kind:int,n:int>>, ids binary"
 
 
@@ -441,7 +431,7 @@ def _encoder(vocab: Vocabulary):
     model_id = uuid.uuid4().hex
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        table = _table_of(model_id, vocab)
+        table = kept(model_id, lambda: WordTable(vocab.describe, TABLED))
         for batch in batches:
             for at, raw in blocks(list(batch["text"])):
                 rows, ends = encode(table, raw)
@@ -508,12 +498,12 @@ def score(docs: DataFrame, text_col: str = "text", id_col: str = "doc_id", remai
     training = held.where("doc_id is not null and not held_out")
     counts = scratch.keep(count_words(training))
     vocab = vocabulary(counts)
-    rows = scratch.keep(held.mapInPandas(_encoder(vocab), ENCODED).withColumn("row_id", F.monotonically_increasing_id()))
+    rows = scratch.keep(map_frames(held, _encoder(vocab), ENCODED).withColumn("row_id", F.monotonically_increasing_id()))
     model = None
     if vocab.tokens:
         ids = training.select("doc_id").orderBy(F.xxhash64("doc_id"), "doc_id").limit(seed_documents)
         # A bounded number of ids, and of windows of their texts, for the seed alone.
-        seed = training.join(F.broadcast(ids.distinct()), "doc_id", "left_semi").mapInPandas(_spread_windows, "doc_id long, start long, text string").toPandas()
+        seed = map_frames(training.join(F.broadcast(ids.distinct()), "doc_id", "left_semi"), _spread_windows, "doc_id long, start long, text binary").toPandas()
         model = average(rows.where("doc_id is not null and not held_out"), train_seed(vocab, list(seed.sort_values(["doc_id", "start", "text"], kind="stable")["text"])), every)
     # Words that not every task knows: their counts come by a join on the hash.
     rest = rows.select("row_id", F.explode("rest").alias("w")).select("row_id", F.col("w.hash").alias("hash"), F.col("w.kind").alias("kind"), F.col("w.n").alias("times"))
@@ -525,7 +515,7 @@ def score(docs: DataFrame, text_col: str = "text", id_col: str = "doc_id", remai
         F.sum(F.col("times") * F.log10(c / F.element_at(kinds, F.col("kind") + 1))).alias("more_model"),
     )
     more = lambda name: F.coalesce(name, F.lit(0))
-    scored = rows.drop("rest").mapInPandas(_network_scorer(model), "doc_id long, held_out boolean, n_tokens long, known long, base double, row_id long, model double")
+    scored = map_frames(rows.drop("rest"), _network_scorer(model), "doc_id long, held_out boolean, n_tokens long, known long, base double, row_id long, model double", 2 * HELD)
     out = scored.join(found, "row_id", "left")
     return out.select(
         "doc_id", "held_out", "n_tokens", (F.col("known") + more("more_known")).alias("n_known"), F.lit(vocab.tokens).cast("long").alias("train_tokens"),

@@ -24,6 +24,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from refaudit.llm.names import own
 from refaudit.llm.scratch import Scratch
 
 WEIGHTS = (5, 2, 1)
@@ -113,12 +114,18 @@ def _close(cells: DataFrame, targets: DataFrame, scratch: Scratch, ceiling: int)
     return cells
 
 
-def mix(docs: DataFrame, text_col: str = "text", id_col: str = "doc_id", source_col: str = "source", weights: tuple[int, ...] = WEIGHTS, share: float = SHARE, ceiling: int = CEILING, scratch: Scratch | None = None) -> DataFrame:
-    """One row per document: doc_id, size, source_size, target, rate, copies, taken, nth (among equal doc_ids), text_hash."""
-    scratch = scratch or Scratch(docs.sparkSession, "mix")
+def _source_key(source_col: str) -> Column:
     source = F.col(source_col).cast("string")
-    key = F.when(source.isNull(), F.lit("-")).otherwise(F.concat(F.lit("+"), source))
-    rows = scratch.keep(docs.select(F.col(id_col).cast("long").alias("doc_id"), source.alias("source"), key.alias("source_key"), text_size(text_col).alias("size"), F.xxhash64(text_col).alias("text_hash")))
+    return F.when(source.isNull(), F.lit("-")).otherwise(F.concat(F.lit("+"), source))
+
+
+def mix(docs: DataFrame, text_col: str = "text", id_col: str = "doc_id", source_col: str = "source", weights: tuple[int, ...] = WEIGHTS, share: float = SHARE, ceiling: int = CEILING, scratch: Scratch | None = None) -> DataFrame:
+    """One row per document: doc_id, size, source_size, target, rate, copies, taken, text_hash."""
+    return _mixed(docs, text_col, id_col, source_col, scratch or Scratch(docs.sparkSession, "mix"), weights, share, ceiling).drop("source_key")
+
+
+def _mixed(docs: DataFrame, text_col: str, id_col: str, source_col: str, scratch: Scratch, weights: tuple[int, ...] = WEIGHTS, share: float = SHARE, ceiling: int = CEILING) -> DataFrame:
+    rows = scratch.keep(docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(source_col).cast("string").alias("source"), _source_key(source_col).alias("source_key"), text_size(text_col).alias("size"), F.xxhash64(text_col).alias("text_hash")))
     targets = scratch.keep(source_targets(rows, weights, share, ceiling))
     cells = scratch.keep(rows.groupBy("source_key", "size").agg(F.count("*").alias("n_cell")))
     solved = balance(cells, targets, scratch, ceiling)
@@ -143,15 +150,26 @@ def mix(docs: DataFrame, text_col: str = "text", id_col: str = "doc_id", source_
     odd = F.col("copies") % F.col("n_cell")
     own = F.floor(F.col("copies") / F.col("n_cell")) + F.when(F.col("rank") + F.coalesce("skip", F.lit(0)) <= odd, 1).otherwise(0)
     out = ranked.join(targets.select("source_key", "source_size", "target"), "source_key").withColumn("copies", own.cast("long"))
-    return out.select("doc_id", "size", "source_size", "target", "rate", "copies", (F.col("size") * F.col("copies")).alias("taken"), "text_hash")
+    return out.select("doc_id", "source_key", "size", "source_size", "target", "rate", "copies", (F.col("size") * F.col("copies")).alias("taken"), "text_hash")
 
 
-def apply_copies(docs: DataFrame, text_col: str = "text", id_col: str = "doc_id", **options) -> DataFrame:
+def apply_copies(docs: DataFrame, text_col: str = "text", id_col: str = "doc_id", source_col: str = "source", scratch: Scratch | None = None, **options) -> DataFrame:
     """`docs` with each row as often as the mix takes it; all columns are carried."""
-    by = Window.partitionBy("doc_id", "text_hash")
-    plan = mix(docs, text_col, id_col, **options).where("copies > 0").withColumn("__nth", F.row_number().over(by.orderBy(F.col("copies").desc())))
-    plan = plan.select(F.col("doc_id").alias("__id"), F.col("text_hash").alias("__hash"), "__nth", F.col("copies").alias("__copies"))
-    marked = docs.withColumn("__own", F.xxhash64(text_col)).withColumn("__row", F.row_number().over(Window.partitionBy(F.col(id_col), F.col("__own")).orderBy(F.lit(1))))
-    cond = F.col(id_col).cast("long").eqNullSafe(F.col("__id")) & (F.col("__own") == F.col("__hash")) & (F.col("__row") == F.col("__nth"))
-    joined = marked.join(plan, cond).withColumn("__each", F.explode(F.sequence(F.lit(1), F.col("__copies").cast("int"))))
-    return joined.select(*(docs[c] for c in docs.columns))
+    scratch = scratch or Scratch(docs.sparkSession, "mix")
+    key_id, key_hash, key_source, n_rows, copies, nth = own("id", "hash", "source", "rows", "copies", "nth")
+    by = {"doc_id": key_id, "text_hash": key_hash, "source_key": key_source}
+    # Rows with the same id, text and source share their copies evenly; almost all are alone.
+    plan = _mixed(docs, text_col, id_col, source_col, scratch, **options).groupBy(*(F.col(a).alias(b) for a, b in by.items())).agg(F.count("*").alias(n_rows), F.sum("copies").alias(copies))
+    plan = scratch.keep(plan.where(F.col(copies) > 0))
+    own_id, own_hash, own_source = F.col(id_col).cast("long"), F.xxhash64(text_col), _source_key(source_col)
+    at = own_id.eqNullSafe(F.col(key_id)) & (own_hash == F.col(key_hash)) & (own_source == F.col(key_source))
+    single = docs.join(plan.where(F.col(n_rows) == 1), at).select(*(docs[_quoted(c)] for c in docs.columns), F.col(copies).alias(copies))
+    several = docs.join(plan.where(F.col(n_rows) > 1), at).withColumn(nth, F.row_number().over(Window.partitionBy(key_id, key_hash, key_source).orderBy(F.lit(1))))
+    share = F.floor(F.col(copies) / F.col(n_rows)) + F.when(F.col(nth) <= F.col(copies) % F.col(n_rows), 1).otherwise(0)
+    several = several.select(*(docs[_quoted(c)] for c in docs.columns), share.cast("long").alias(copies)).where(F.col(copies) > 0)
+    taken = single.unionByName(several)
+    return taken.select(*(F.col(_quoted(c)) for c in docs.columns), F.explode(F.sequence(F.lit(1).cast("long"), F.col(copies))).alias(nth)).drop(nth)
+
+
+def _quoted(name: str) -> str:
+    return "`" + name.replace("`", "``") + "`"

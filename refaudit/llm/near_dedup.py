@@ -30,20 +30,25 @@ bounded chunk. Components stay distributed.
 Edge cases: a text without words (null, empty, white space) has an empty set and is linked with
 nothing. Fewer than five words count as one shingle. Rows with a null doc_id are linked with
 nothing: component_id is null and kept is true. Rows that repeat a doc_id are linked each by its own
-text; `deduplicate` drops an id if any of its rows goes. An empty table gives an empty result; `deduplicate` carries
-all other columns.
+text. `deduplicate` keeps exactly one row of each component, of its smallest doc_id (of several texts
+under that id the one with the smallest hash, of rows that repeat that text too any one), and all
+rows that are linked with nothing. An empty table gives an empty result; `deduplicate` carries all
+other columns.
 """
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from refaudit.llm.frames import map_frames
+from refaudit.llm.names import own
 from refaudit.llm.scratch import Scratch
 from refaudit.llm.words import WordTable, blocks
 
@@ -54,8 +59,8 @@ MIN_MATCH = 42
 PERCENT = 85
 CHUNK = 64
 HUB_ROUNDS = 3
-#: Nodes of a long list that meet in one task, on each side.
-BLOCK = 256
+#: Nodes of a long list, and shingles of theirs, that meet in one task on each side, on average (a larger set is met whole).
+BLOCK, BLOCK_SHINGLES = 256, 1 << 19
 #: Node ids up to this many (8 bytes each) may be broadcast to pick their texts; more are joined by shuffle.
 BROADCAST_NODES = 1_000_000
 
@@ -129,7 +134,7 @@ def _sign(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
                 counts.append(len(own))
                 prints.append(xxhash.xxh3_128_digest(own.tobytes()))
         if len(batch):
-            yield pd.DataFrame({"doc_id": batch["doc_id"].to_numpy(), "n_shingles": counts, "print": prints, "signature": list(np.concatenate(rows))})
+            yield pd.DataFrame({"doc_id": batch["doc_id"].to_numpy(), "text_hash": batch["text_hash"].to_numpy(), "n_shingles": counts, "print": prints, "signature": list(np.concatenate(rows))})
 
 
 def _sets(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
@@ -221,16 +226,24 @@ def link_nodes(posts: DataFrame, sets: DataFrame, scratch: Scratch, percent: int
 def _long_lists(long: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     """Verified links (a, b) that join the components of each long list.
 
-    The nodes outside a list's main component meet all its nodes block by block; a block's task holds
-    the sets of two blocks and gives back no more links than it has nodes.
+    A list's nodes are dealt by the size of their sets into bands, so that similar sets lie in one
+    band or in two adjacent ones, and a band into blocks of bounded size. The nodes outside the list's
+    main component meet all nodes of their own band and the two beside it, block by block; a block's
+    task holds the sets of two blocks and gives back no more links than it has nodes.
     """
-    rows = long.join(sets.select("node", "shingles"), "node").withColumn("parts", F.ceil(F.col("posted") / BLOCK).cast("long"))
-    rows = rows.withColumn("part", F.pmod(F.xxhash64("node", F.lit("block")), F.col("parts")))
-    asks = rows.where("root <> main")
-    each = asks.select("key", F.col("part").alias("ask_part"), F.explode(F.sequence(F.lit(0).cast("long"), F.col("parts") - 1)).alias("part"), F.lit(True).alias("asks"), "node", "root", "main", "shingles")
-    turns = asks.select("key", F.col("part").alias("ask_part")).distinct()
-    met = rows.join(turns, "key").select("key", "ask_part", "part", F.lit(False).alias("asks"), "node", "root", "main", "shingles")
-    return each.unionByName(met).groupBy("key", "ask_part", "part").applyInPandas(_block(percent), "a long, b long")
+    step = math.log(100 / percent) * 1.0001 if percent < 100 else 1e-9
+    size = F.size("shingles")
+    rows = long.join(sets.select("node", "shingles"), "node").withColumn("band", F.floor(F.log(size) / step))
+    shape = rows.groupBy("key", "band").agg(F.greatest(F.ceil(F.count("*") / BLOCK), F.ceil(F.sum(size) / BLOCK_SHINGLES)).cast("long").alias("parts"))
+    rows = rows.join(shape, ["key", "band"]).withColumn("part", F.pmod(F.xxhash64("node", F.lit("block")), F.col("parts")))
+    asks = rows.where("root <> main").withColumnsRenamed({"band": "ask_band", "part": "ask_part"}).drop("parts")
+    beside = F.explode(F.sequence(F.col("ask_band") - 1, F.col("ask_band") + 1)).alias("band")
+    turns = asks.select("key", "ask_band", "ask_part").distinct().select("*", beside)
+    block = ["key", "ask_band", "ask_part", "band", "part"]
+    each = asks.select("*", beside).join(shape, ["key", "band"]).withColumn("part", F.explode(F.sequence(F.lit(0).cast("long"), F.col("parts") - 1)))
+    held = ["node", "root", "main", "shingles"]
+    met = rows.join(turns, ["key", "band"]).select(*block, F.lit(False).alias("asks"), *held)
+    return each.select(*block, F.lit(True).alias("asks"), *held).unionByName(met).groupBy(*block).applyInPandas(_block(percent), "a long, b long")
 
 
 def _block(percent: int):
@@ -269,9 +282,12 @@ def _block(percent: int):
 
 def near_groups(docs: DataFrame, text_col: str = "text", id_col: str = "doc_id", percent: int = PERCENT, min_match: int = MIN_MATCH, scratch: Scratch | None = None) -> DataFrame:
     """One row per input row: doc_id, n_shingles, component_id, kept."""
-    scratch = scratch or Scratch(docs.sparkSession, "near")
-    held = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
-    signed = scratch.keep(held.mapInPandas(_sign, "doc_id long, n_shingles long, print binary, signature array<int>"))
+    return _grouped(docs, text_col, id_col, percent, min_match, scratch or Scratch(docs.sparkSession, "near")).drop("text_hash")
+
+
+def _grouped(docs: DataFrame, text_col: str, id_col: str, percent: int, min_match: int, scratch: Scratch) -> DataFrame:
+    held = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"), F.xxhash64(text_col).alias("text_hash"))
+    signed = scratch.keep(map_frames(held, _sign, "doc_id long, text_hash long, n_shingles long, print binary, signature array<int>"))
     usable = signed.where("doc_id is not null and n_shingles > 0")
     # Nodes are numbered once, in a written table, so that no later recomputation renumbers them.
     nodes = scratch.keep(usable.groupBy("print").agg(F.min("doc_id").alias("doc_id"), F.first("signature").alias("signature")).withColumn("node", F.monotonically_increasing_id()))
@@ -286,7 +302,7 @@ def near_groups(docs: DataFrame, text_col: str = "text", id_col: str = "doc_id",
     live = scratch.keep(nodes.join(posts.select("node").distinct(), "node"))
     ids = live.select("doc_id").distinct()
     ids = F.broadcast(ids) if live.count() <= BROADCAST_NODES else ids
-    made = held.join(ids, "doc_id", "left_semi").select("text").mapInPandas(_sets, "print binary, shingles array<long>")
+    made = map_frames(held.join(ids, "doc_id", "left_semi").select("text"), _sets, "print binary, shingles array<long>")
     # A set is found by its print, so other texts under a repeated doc_id do no harm.
     sets = scratch.keep(live.select("print", "node", "signature").join(made.dropDuplicates(["print"]), "print").select("node", "signature", "shingles"))
     roots = link_nodes(posts, sets, scratch, percent, min_match)
@@ -294,13 +310,25 @@ def near_groups(docs: DataFrame, text_col: str = "text", id_col: str = "doc_id",
     rooted = nodes.select("print", "doc_id", "node").join(roots, "node", "left").select("print", "doc_id", F.coalesce("root", "node").alias("root"))
     least = rooted.groupBy("root").agg(F.min("doc_id").alias("component_id"))
     named = rooted.join(least, "root").select("print", "component_id")
-    alone = signed.where("doc_id is null or n_shingles = 0").select("doc_id", "n_shingles", F.col("doc_id").alias("component_id"))
-    linked = usable.select("doc_id", "n_shingles", "print").join(named, "print").select("doc_id", "n_shingles", "component_id")
+    alone = signed.where("doc_id is null or n_shingles = 0").select("doc_id", "text_hash", "n_shingles", F.col("doc_id").alias("component_id"))
+    linked = usable.select("doc_id", "text_hash", "n_shingles", "print").join(named, "print").select("doc_id", "text_hash", "n_shingles", "component_id")
     return linked.unionByName(alone).withColumn("kept", F.col("doc_id").eqNullSafe(F.col("component_id")))
 
 
-def deduplicate(docs: DataFrame, text_col: str = "text", id_col: str = "doc_id", **options) -> DataFrame:
-    """The rows of `docs` that stay, with all their columns: one of each component, all rows without words, all with a null doc_id."""
-    groups = near_groups(docs, text_col, id_col, **options)
-    gone = groups.where(~F.col("kept")).select(F.col("doc_id").alias("__gone")).distinct()
-    return docs.join(gone, F.col(id_col).cast("long") == F.col("__gone"), "left_anti")
+def deduplicate(docs: DataFrame, text_col: str = "text", id_col: str = "doc_id", percent: int = PERCENT, min_match: int = MIN_MATCH, scratch: Scratch | None = None) -> DataFrame:
+    """The rows of `docs` that stay, with all their columns: one of each component, and all that are linked with nothing."""
+    scratch = scratch or Scratch(docs.sparkSession, "near")
+    groups = scratch.keep(_grouped(docs, text_col, id_col, percent, min_match, scratch))
+    # Rows are told apart by id and text; rows with both in common lie in one component.
+    texts = groups.where("doc_id is not null and n_shingles > 0").groupBy("component_id", "doc_id", "text_hash").agg(F.count("*").alias("n"))
+    top = texts.where("doc_id = component_id").groupBy(F.col("component_id").alias("top_id")).agg(F.min("text_hash").alias("top_hash"))
+    judged = texts.join(top, F.col("component_id") == F.col("top_id"))
+    stays = (F.col("doc_id") == F.col("top_id")) & (F.col("text_hash") == F.col("top_hash"))
+    gone_id, gone_hash, nth = own("id", "hash", "nth")
+    gone = judged.where(~stays).select(F.col("doc_id").alias(gone_id), F.col("text_hash").alias(gone_hash))
+    again = judged.where(stays & (F.col("n") > 1)).select(F.col("doc_id").alias(gone_id), F.col("text_hash").alias(gone_hash))
+    at = (F.col(id_col).cast("long") == F.col(gone_id)) & (F.xxhash64(text_col) == F.col(gone_hash))
+    left = docs.join(gone.unionByName(again), at, "left_anti")
+    # Only rows that repeat both id and text of a row that stays are numbered.
+    once = docs.join(again, at, "left_semi").withColumn(nth, F.row_number().over(Window.partitionBy(F.col(id_col).cast("long"), F.xxhash64(text_col)).orderBy(F.lit(1))))
+    return left.unionByName(once.where(F.col(nth) == 1).drop(nth))

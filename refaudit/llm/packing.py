@@ -19,7 +19,6 @@ more full pieces. An empty table gives no piece. Other columns are ignored.
 
 from __future__ import annotations
 
-import functools
 import os
 import zlib
 from collections.abc import Iterator
@@ -29,12 +28,15 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from refaudit.llm.frames import kept, map_frames
 from refaudit.llm.words import WordTable, blocks
 
 END_ID = 1
 LONGEST = 2048
 #: Distinct chunks, letter chunks and their ids remembered by a worker before its tables start anew.
 CHUNKS, STEMS, STORED = 500_000, 600_000, 12_000_000
+#: Ids whose pieces are handed on together, but for one longer document.
+FRAME_IDS = 1 << 18
 #: sequence_id = bucket * BUCKET_SPAN + number.
 BUCKET_SPAN = 1 << 56
 PIECES = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, ids array<int>"
@@ -143,12 +145,6 @@ class ChunkTokenizer:
                 yield np.append(ids[a:b], np.uint32(end_id))
 
 
-@functools.cache
-def _coder(path: str) -> ChunkTokenizer:
-    """One for each worker process, so that the next task finds the table filled."""
-    return ChunkTokenizer(path)
-
-
 def binary_pieces(n: int, longest: int = LONGEST) -> list[tuple[int, int]]:
     """(start, length) of the pieces of n ids, longest first; every length is a power of two."""
     out = [(k * longest, longest) for k in range(n // longest)]
@@ -162,10 +158,12 @@ def binary_pieces(n: int, longest: int = LONGEST) -> list[tuple[int, int]]:
 
 def _cutter(path: str, longest: int, with_ids: bool):
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        coder = _coder(path)
+        # The next task of this worker finds the table filled.
+        coder = kept(f"chunks {path}", lambda: ChunkTokenizer(path))
         for batch in batches:
             keys = batch["doc_id"]
             rows: dict[str, list] = {"at": [], "start": [], "length": [], "ids_crc32": [], "doc_tokens": [], "ids": []}
+            held = 0
             for i, ids in enumerate(coder.encode_documents(list(batch["text"]))):
                 little = ids.astype("<u4").tobytes()
                 for start, size in binary_pieces(len(ids), longest):
@@ -176,9 +174,10 @@ def _cutter(path: str, longest: int, with_ids: bool):
                     rows["doc_tokens"].append(len(ids))
                     if with_ids:
                         rows["ids"].append(ids[start : start + size].astype(np.int32))
-                if len(rows["at"]) > 20_000:
+                held += len(ids)
+                if held > FRAME_IDS:
                     yield _frame(rows, keys, with_ids)
-                    rows = {k: [] for k in rows}
+                    rows, held = {k: [] for k in rows}, 0
             if rows["at"]:
                 yield _frame(rows, keys, with_ids)
 
@@ -198,7 +197,7 @@ def pack(docs: DataFrame, tokenizer_path: str, text_col: str = "text", id_col: s
     if longest < 1 or longest & (longest - 1):
         raise ValueError("longest must be a power of two")
     schema = PIECES if with_ids else PIECES.rpartition(",")[0]
-    pieces = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")).mapInPandas(_cutter(tokenizer_path, longest, with_ids), schema)
+    pieces = map_frames(docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")), _cutter(tokenizer_path, longest, with_ids), schema)
     bucket = F.round(F.log2("length")).cast("long")
     # The number is made in the task that cuts: partition and place, the same whenever that task runs again.
     out = pieces.withColumn("bucket", bucket).withColumn("sequence_id", F.col("bucket") * F.lit(BUCKET_SPAN) + F.monotonically_increasing_id()).withColumn("offset", F.lit(0).cast("long"))

@@ -30,6 +30,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from refaudit.llm.frames import map_frames
 from refaudit.llm.sampling import held_out, label_sample
 from refaudit.llm.words import WordTable, blocks
 
@@ -91,7 +92,7 @@ def _accumulate(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
 
 def meaning_vectors(docs: DataFrame, text_col: str = "text") -> np.ndarray:
     """BINS unit vectors (zero for bins without a word), over all texts."""
-    parts = docs.select(F.col(text_col).alias("text")).mapInPandas(_accumulate, "bin int, v array<float>")
+    parts = map_frames(docs.select(F.col(text_col).alias("text")), _accumulate, "bin int, v array<float>")
     sums = parts.groupBy("bin").agg(*(F.sum(F.col("v")[k].cast("double")).alias(f"v{k}") for k in range(WIDTH))).toPandas()
     out = np.zeros((BINS, WIDTH))
     out[sums["bin"].to_numpy(np.int64)] = sums[[f"v{k}" for k in range(WIDTH)]].to_numpy(np.float64)
@@ -197,7 +198,7 @@ def fit(docs: DataFrame, labels: DataFrame, label_col: str = "quality", text_col
     sample = label_sample(labels, label_col, rows)
     held = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
     # The sample has a bounded number of narrow rows.
-    chosen = held.join(F.broadcast(sample), "doc_id").mapInPandas(_pooler(vectors), "doc_id long, label int, x array<float>").toPandas()
+    chosen = map_frames(held.join(F.broadcast(sample), "doc_id"), _pooler(vectors), "doc_id long, label int, x array<float>").toPandas()
     if not len(chosen):
         return vectors, Network()
     chosen = chosen.sort_values("doc_id", kind="stable")
@@ -217,5 +218,5 @@ def _scorer(vectors: np.ndarray, net: Network):
 def score(docs: DataFrame, model: tuple[np.ndarray, Network], cut: float = CUT, text_col: str = "text", id_col: str = "doc_id") -> DataFrame:
     """One row per document: doc_id, held_out, score, predicted."""
     held = docs.select(F.col(id_col).cast("long").alias("doc_id"), held_out(id_col).alias("held_out"), F.col(text_col).alias("text"))
-    scored = held.mapInPandas(_scorer(*model), "doc_id long, held_out boolean, score double")
+    scored = map_frames(held, _scorer(*model), "doc_id long, held_out boolean, score double")
     return scored.withColumn("predicted", (F.col("score") >= cut).cast("int"))

@@ -26,6 +26,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from refaudit.llm.frames import map_frames
 from refaudit.llm.words import WordTable, blocks, per_text
 
 BINS = 1 << 16
@@ -80,7 +81,7 @@ def _counter(bins: int):
 
 def count_grams(docs: DataFrame, text_col: str = "text", bins: int = BINS) -> np.ndarray:
     """Counts of all n-grams of all texts by bin; the result has `bins` entries for any corpus."""
-    found = docs.select(F.col(text_col).alias("text")).mapInPandas(_counter(bins), "bin long, n long").groupBy("bin").agg(F.sum("n").alias("n")).toPandas()
+    found = map_frames(docs.select(F.col(text_col).alias("text")), _counter(bins), "bin long, n long").groupBy("bin").agg(F.sum("n").alias("n")).toPandas()
     out = np.zeros(bins)
     out[found["bin"].to_numpy(np.int64)] = found["n"].to_numpy(np.float64)
     return out
@@ -159,6 +160,6 @@ def _scorer(ratio: np.ndarray):
 def judge(docs: DataFrame, ratio: np.ndarray, threshold: float = THRESHOLD, text_col: str = "text", id_col: str = "doc_id") -> DataFrame:
     """One row per document: the base counts, base_failed, score (mean log ratio per n-gram), kept."""
     held = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
-    scored = held.mapInPandas(_scorer(ratio), BASE + ", score double")
+    scored = map_frames(held, _scorer(ratio), BASE + ", score double")
     failed = (F.col("n_words") < MIN_WORDS) | (100 * F.col("n_repeat_words") > MAX_REPEAT_PERCENT * F.col("n_words"))
     return scored.withColumn("base_failed", failed).withColumn("kept", ~failed & (F.col("score") >= threshold))

@@ -32,8 +32,9 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from refaudit.llm.frames import map_frames, text_scores
 from refaudit.llm.sampling import held_out, label_sample
-from refaudit.llm.words import WordTable, blocks
+from refaudit.llm.words import WordTable, blocks, utf8
 
 WINDOW = 48
 STRIDE = 36
@@ -163,8 +164,7 @@ def window_starts(n: int) -> range:
 
 def _window_numbers(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
     for batch in batches:
-        texts = (text.encode("utf-8", "surrogatepass") if isinstance(text, str) else b"" for text in batch["text"])
-        yield pd.DataFrame({"n": [len(window_starts(len(raw.split()))) for raw in texts]})
+        yield pd.DataFrame({"n": [len(window_starts(len(utf8(text).split()))) for text in batch["text"]]})
 
 
 def windows_per_row(numbers: list[int], total: int | None = None) -> int:
@@ -183,7 +183,7 @@ def _windows(batches: Iterator[pd.DataFrame], most: int) -> Iterator[pd.DataFram
     for batch in batches:
         rows = []
         for (doc, label), text in zip(zip(batch["doc_id"], batch["label"], strict=True), batch["text"], strict=True):
-            words = (text or "").encode("utf-8", "surrogatepass").lower().split() if isinstance(text, str) else []
+            words = utf8(text).lower().split()
             starts = window_starts(len(words))
             picked = starts if len(starts) <= most else [starts[k * len(starts) // most] for k in range(most)]
             rows += [(doc, label, s, b" ".join(words[s : s + WINDOW])) for s in picked]
@@ -349,7 +349,6 @@ def worst_windows(net: Network, texts: list, table: WordTable) -> tuple[np.ndarr
             continue
         first = np.concatenate(starts) + np.repeat(ends[:-1], counts)
         length = np.minimum(WINDOW, np.repeat(ends[1:], counts) - first)
-        owner = np.repeat(np.arange(len(raw)), counts)
         found = np.empty(len(first), np.float32)
         order = np.argsort(length, kind="stable")
         steps = np.arange(WINDOW)[:, None]
@@ -361,7 +360,6 @@ def worst_windows(net: Network, texts: list, table: WordTable) -> tuple[np.ndarr
             found[rows] = net.logits(table.rows[ids[take]], mask)
         held = np.flatnonzero(counts)
         worst[at + held] = np.maximum.reduceat(found, (np.cumsum(counts) - counts)[held])
-        assert owner[-1] <= len(raw)
     return worst, windows
 
 
@@ -383,26 +381,23 @@ def fit(docs: DataFrame, labels: DataFrame, label_col: str = "toxic", text_col:
     held = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
     # The sample has a bounded number of narrow rows.
     chosen = held.join(F.broadcast(sample), "doc_id")
-    most = windows_per_row([r["n"] for r in chosen.select("text").mapInPandas(_window_numbers, "n long").collect()])
-    cut = chosen.mapInPandas(lambda batches: _windows(batches, most), "doc_id long, label int, start long, words binary").toPandas()
+    most = windows_per_row([r["n"] for r in map_frames(chosen.select("text"), _window_numbers, "n long").collect()])
+    cut = map_frames(chosen, lambda frames: _windows(frames, most), "doc_id long, label int, start long, words binary").toPandas()
     return train(cut.sort_values(["doc_id", "start", "words"], kind="stable").reset_index(drop=True))
 
 
 def score(docs: DataFrame, net: Network, cut: float = CUT, text_col: str = "text", id_col: str = "doc_id") -> DataFrame:
     """One row per document: doc_id, held_out, score, predicted."""
     held = docs.select(F.col(id_col).cast("long").alias("doc_id"), held_out(id_col).alias("held_out"), F.col(text_col).alias("text"))
-    scored = held.mapInPandas(_scorer(net), "doc_id long, held_out boolean, score double")
+    scored = map_frames(held, _scorer(net), "doc_id long, held_out boolean, score double")
     return scored.withColumn("predicted", (F.col("score") >= cut).cast("int"))
 
 
 def reject(docs: DataFrame, net: Network, cut: float = CUT, text_col: str = "text") -> DataFrame:
     """The rows of `docs` whose score is below `cut`, with all their columns."""
 
-    @F.pandas_udf("double")
-    def scored(parts: Iterator[pd.Series]) -> Iterator[pd.Series]:
+    def start():
         table = WordTable(net.project, TABLED)
-        for part in parts:
-            texts = list(part)
-            yield pd.Series(net.probability(*worst_windows(net, texts, table)) if net.p else np.full(len(texts), net.base), dtype=float)
+        return lambda texts: net.probability(*worst_windows(net, texts, table)) if net.p else np.full(len(texts), net.base)
 
-    return docs.where(scored(F.col(text_col)) < cut)
+    return docs.where(text_scores(docs.sparkSession, start)(F.col(text_col)) < cut)

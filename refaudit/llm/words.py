@@ -18,11 +18,15 @@ BLOCK_BYTES = 3 << 20
 TABLE_WORDS = 300_000
 
 
+def utf8(text: str | bytes | None) -> bytes:
+    return text if isinstance(text, bytes) else text.encode("utf-8", "surrogatepass") if isinstance(text, str) else b""
+
+
 def blocks(texts: list, limit: int = BLOCK_BYTES) -> Iterator[tuple[int, list[bytes]]]:
     """Runs of consecutive texts as UTF-8 (null as empty), each with the index of its first."""
     at, held, size = 0, [], 0
     for i, text in enumerate(texts):
-        raw = text.encode("utf-8", "surrogatepass") if isinstance(text, str) else b""
+        raw = utf8(text)
         if held and size + len(raw) > limit:
             yield at, held
             at, held, size = i, [], 0
