@@ -51,13 +51,13 @@ def repair_with_placeholder(star: StarQuery) -> StarQuery:
 
 
 def separate_audit(star: StarQuery) -> DataFrame:
-    """Integrity counts by queries of their own: one scan of the fact for null keys and one anti join for each key."""
+    """Integrity counts by queries of their own: one pass over the fact for each key."""
     out = None
     for fk in star.fks:
         rows = star.fact_rows().select(F.col(f"fk_{fk.name}").alias("fk"))
         parents = star.dims[fk.parent].select(fk.value(fk.parent_keys).alias("pk"))
-        absent = rows.agg(F.count("*").alias("n_rows"), F.count_if(F.col("fk").isNull()).alias("n_absent"))
-        dangling = rows.where("fk is not null").join(parents, F.col("fk") == F.col("pk"), "left_anti").agg(F.count("*").alias("n_dangling"))
-        found = absent.crossJoin(F.broadcast(dangling)).select(F.lit(fk.name).alias("fk"), "n_rows", "n_absent", "n_dangling")
+        joined = rows.join(parents, F.col("fk") == F.col("pk"), "left")
+        found = joined.agg(F.count("*").alias("n_rows"), F.count_if(F.col("fk").isNull()).alias("n_absent"), F.count_if(F.col("fk").isNotNull() & F.col("pk").isNull()).alias("n_dangling"))
+        found = found.select(F.lit(fk.name).alias("fk"), "n_rows", "n_absent", "n_dangling")
         out = found if out is None else out.unionAll(found)
     return out

@@ -34,7 +34,7 @@ def dice(e: Evidence, **values: list) -> Evidence:
         some = [v for v in allowed if v is not None]
         test = F.col(attr).isin(*some) if some else F.lit(False)
         df = df.where(F.coalesce(test, F.lit(False)) | F.col(attr).isNull() if None in allowed else test)
-    return Evidence(df, e.star, e.grain)
+    return Evidence(df, e.star, e.grain, e.kept)
 
 
 def slice_(e: Evidence, attr: str, value) -> Evidence:

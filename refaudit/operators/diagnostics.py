@@ -2,10 +2,11 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from refaudit.functions.keys import ABSENT, DANGLING, MATCHED, PLACEHOLDER, STATUSES, key_status
+from refaudit.operators import partials
 from refaudit.operators.evidence import Evidence, fact_key_summary
 from refaudit.operators.model import StarQuery
 
@@ -15,11 +16,20 @@ SEVERE = 0.05
 
 def key_report(e: Evidence) -> DataFrame:
     """One row per key: fk, n_rows and the rows of each status, with their shares. One aggregation serves all keys."""
+    return unfold_report(e.df.agg(*report_sums(e)), e.star)
+
+
+def report_sums(e: Evidence) -> list[Column]:
+    """The aggregates of a report in one row: n_rows, and <fk>__<status> for each key and status."""
     sums = [F.coalesce(F.sum("n_rows"), F.lit(0)).alias("n_rows")]
     for fk in e.star.fks:
         sums += [F.coalesce(F.sum(c), F.lit(0)).alias(f"{fk.name}__{status}") for status, c in e.counted(fk).items()]
-    wide = e.df.agg(*sums)
-    per = F.array(*(F.struct(F.lit(f.name).alias("fk"), *(F.col(f"{f.name}__{s}").alias(f"n_{s.lower()}") for s in STATUSES)) for f in e.star.fks))
+    return sums
+
+
+def unfold_report(wide: DataFrame, star: StarQuery) -> DataFrame:
+    """One row per key from the one row of `report_sums`."""
+    per = F.array(*(F.struct(F.lit(f.name).alias("fk"), *(F.col(f"{f.name}__{s}").alias(f"n_{s.lower()}") for s in STATUSES)) for f in star.fks))
     long = wide.select("n_rows", F.explode(per).alias("k")).select("k.fk", "n_rows", *(f"k.n_{s.lower()}" for s in STATUSES))
     bad = F.col("n_absent") + F.col("n_dangling")
     return long.withColumn("bad_share", F.coalesce(F.try_divide(bad.cast("double"), F.col("n_rows")), F.lit(0.0)))
@@ -35,7 +45,11 @@ def group_report(e: Evidence) -> DataFrame:
 
 def warnings(e: Evidence, severe: float = SEVERE) -> DataFrame:
     """One row per key and kind of trouble that occurs: severity, fk, kind, n, share, text. Clean data give none."""
-    report = key_report(e)
+    return warnings_of(key_report(e), severe)
+
+
+def warnings_of(report: DataFrame, severe: float = SEVERE) -> DataFrame:
+    """The warnings of a report."""
     kinds = {ABSENT: "have no key", DANGLING: "have a key without partner", PLACEHOLDER: "refer to the unknown row"}
     items = F.array(*(F.struct(F.lit(k).alias("kind"), F.col(f"n_{k.lower()}").alias("n"), F.lit(words).alias("words")) for k, words in kinds.items()))
     found = report.select("fk", "n_rows", F.explode(items).alias("w")).where("w.n > 0")
@@ -62,11 +76,18 @@ def loss(e: Evidence) -> DataFrame:
     )
 
 
-def invalid_values(star: StarQuery, fk_name: str, top: int | None = None) -> DataFrame:
-    """Each non-null value of one key that has no partner, with its rows, most frequent first if `top` is given."""
+def invalid_values(star: StarQuery, fk_name: str, top: int | None = None, summary: DataFrame | None = None) -> DataFrame:
+    """Each non-null value of one key that has no partner, with its rows, most frequent first if `top` is given.
+
+    `summary` is the star's `fact_key_summary` that was written before; the fact is then not read again.
+    """
     fk = star.fk(fk_name)
     alone = star.with_(fks=(fk,), group=())
-    values = fact_key_summary(alone).where(F.col(f"fk_{fk_name}").isNotNull())
+    if summary is None:
+        summary = fact_key_summary(alone)
+    else:
+        summary = summary.groupBy(f"fk_{fk_name}").agg(F.sum("n_rows").alias("n_rows"), *partials.merges(star.measures))
+    values = summary.where(F.col(f"fk_{fk_name}").isNotNull())
     parents = star.dims[fk.parent].select(fk.value(fk.parent_keys).alias("__pk"))
     bad = values.join(parents, F.col(f"fk_{fk_name}") == F.col("__pk"), "left_anti").withColumnRenamed(f"fk_{fk_name}", "value")
     return bad.orderBy(F.desc("n_rows"), "value").limit(top) if top else bad

@@ -1,7 +1,8 @@
 """Estimated answers of a rigorous database: bad rows are shared out among real groups by a probability vector.
 
 Only sums and counts can be shared; averages follow from them. Minima and maxima get bounds. All
-work is on KEY-grain evidence, never on the fact.
+work is on KEY-grain evidence, never on the fact: evidence that is not kept yet is written once to
+the shared folder first, so several reads of it cost one pass over the fact.
 """
 
 from __future__ import annotations
@@ -21,9 +22,22 @@ def shareable(e: Evidence) -> list[str]:
     return ["n_rows", *(c for c in dict.fromkeys(n for m in e.star.measures for n in m.partials) if c.startswith(("sum_", "cnt_")))]
 
 
-def _checked(e: Evidence) -> None:
+#: Which badly keyed rows are shared out: all, only those without a partner, or only those that refer to the placeholder.
+ALL, UNMATCHED, HELD = "all", "unmatched", "placeholder"
+
+
+def _checked(e: Evidence) -> Evidence:
     if e.grain != KEY:
         raise ValueError("estimates need evidence by key")
+    return e.store()
+
+
+def _pooled(e: Evidence, pool: str) -> Column:
+    """Whether an evidence row is shared out."""
+    bad, matched = ~F.coalesce(e.all_(e.real), F.lit(False)), e.all_(e.matched)
+    if pool not in (ALL, UNMATCHED, HELD):
+        raise ValueError(f"no such pool: {pool}")
+    return bad if pool == ALL else bad & ~matched if pool == UNMATCHED else bad & matched
 
 
 def vector(e: Evidence, kind: str | DataFrame = FREQUENCY, over: str = "seen", normalise: bool = False) -> DataFrame:
@@ -47,19 +61,19 @@ def vector(e: Evidence, kind: str | DataFrame = FREQUENCY, over: str = "seen", n
     return seen.crossJoin(F.broadcast(total)).select(pk, p.alias("p"))
 
 
-def distribute(e: Evidence, kind: str | DataFrame = FREQUENCY, over: str = "seen", normalise: bool = False) -> DataFrame:
+def distribute(e: Evidence, kind: str | DataFrame = FREQUENCY, over: str = "seen", normalise: bool = False, pool: str = ALL) -> DataFrame:
     """Attributes with exact_<c> and est_<c> of every shareable column, for evidence of a single key.
 
     The estimate is exact + p * pool, where the pool are the rows that are absent, dangling or refer
-    to the placeholder. A key has its fact-side attributes shared by frequency within the key.
+    to the placeholder; `pool` may leave some of these out. A key has its fact-side attributes shared by frequency within the key.
     """
-    _checked(e)
+    e = _checked(e)
     if len(e.star.fks) != 1:
         raise ValueError("use distribute_star for several keys")
     fk = e.star.fks[0]
     pk, columns = f"pk_{fk.name}", shareable(e)
     real = e.df.where(e.real(fk))
-    pool = e.df.where(~F.coalesce(e.real(fk), F.lit(False))).agg(*(F.coalesce(F.sum(c).cast("double"), F.lit(0.0)).alias(f"pool_{c}") for c in columns))
+    shared_out = e.df.where(_pooled(e, pool)).agg(*(F.coalesce(F.sum(c).cast("double"), F.lit(0.0)).alias(f"pool_{c}") for c in columns))
     p = vector(e, kind, over, normalise)
     within = F.col("n_rows").cast("double") / F.sum("n_rows").over(Window.partitionBy(pk))
     dims = e.star.dim_rows(fk).drop(*(c for c in e.star.dim_rows(fk).columns if c.startswith("ok_")))
@@ -70,7 +84,7 @@ def distribute(e: Evidence, kind: str | DataFrame = FREQUENCY, over: str = "seen
         named = dims.select(F.col(pk).alias("__pk"), *(F.col(a).alias(f"__{a}") for a in dim_attrs))
         rows = rows.join(named, F.col(pk) == F.col("__pk"), "left")
         rows = rows.select(*(F.coalesce(a, f"__{a}").alias(a) if a in dim_attrs else F.col(a) for a in e.attrs), "__within", "p", *columns)
-    shared = rows.crossJoin(F.broadcast(pool)).withColumn("__p", F.coalesce("p", F.lit(0.0)) * F.coalesce("__within", F.lit(1.0)))
+    shared = rows.crossJoin(F.broadcast(shared_out)).withColumn("__p", F.coalesce("p", F.lit(0.0)) * F.coalesce("__within", F.lit(1.0)))
     out = shared.groupBy(*e.attrs).agg(
         *(F.coalesce(F.sum(F.col(c).cast("double")), F.lit(0.0)).alias(f"exact_{c}") for c in columns),
         *(F.sum(F.coalesce(F.col(c).cast("double"), F.lit(0.0)) + F.col("__p") * F.col(f"pool_{c}")).alias(f"est_{c}") for c in columns),
@@ -78,23 +92,33 @@ def distribute(e: Evidence, kind: str | DataFrame = FREQUENCY, over: str = "seen
     return out
 
 
-def distribute_star(e: Evidence, mode: str = "conditional") -> DataFrame:
+def distribute_star(e: Evidence, mode: str = "conditional", pool: str = ALL, vectors: dict[str, DataFrame] | None = None) -> DataFrame:
     """Attributes with exact_<c> and est_<c> for any number of keys.
 
+    A real combination weighs as many rows as it has or, with `vectors` of (key, p) for some keys, the
+    product of its keys' probabilities (0 for a key that its vector does not name; keys without a
+    vector count by their rows within the combination of the others).
+
     A row whose bad keys are a part of all is shared among the real combinations that agree with its
     good keys, by their frequency; where none agrees, and always if `mode` is 'independent', among
     all real combinations.
     """
-    _checked(e)
+    e = _checked(e)
     columns = shareable(e)
     fks = e.star.fks
     good = {f.name: F.coalesce(e.real(f), F.lit(False)) for f in fks}
-    marked = e.df.select(*e.attrs, *(f"pk_{f.name}" for f in fks), *(F.col(c).cast("double").alias(c) for c in columns), *(good[f.name].alias(f"good_{f.name}") for f in fks))
+    marked = e.df.select(*e.attrs, *(f"pk_{f.name}" for f in fks), *(F.col(c).cast("double").alias(c) for c in columns), *(good[f.name].alias(f"good_{f.name}") for f in fks), _pooled(e, pool).alias("__pooled"))
     every = F.lit(True)
     for f in fks:
         every = every & F.col(f"good_{f.name}")
-    real = marked.where(every)
-    total = real.agg(F.sum("n_rows").alias("__all"))
+    real = marked.where(every).withColumn("__weight", F.col("n_rows"))
+    if vectors:
+        within = Window.partitionBy(*(f"pk_{name}" for name in vectors))
+        real = real.withColumn("__weight", F.col("n_rows") / F.sum("n_rows").over(within))
+        for name, given in vectors.items():
+            p = given.select(F.col(given.columns[0]).alias(f"pk_{name}"), F.col(given.columns[1]).cast("double").alias("__p"))
+            real = real.join(p, f"pk_{name}", "left").withColumn("__weight", F.col("__weight") * F.coalesce("__p", F.lit(0.0))).drop("__p")
+    total = real.agg(F.sum("__weight").alias("__all"))
     out = real.select(*e.attrs, *(F.coalesce(c, F.lit(0.0)).alias(f"exact_{c}") for c in columns), *(F.coalesce(c, F.lit(0.0)).alias(f"est_{c}") for c in columns))
     left = []
     for pattern in product((True, False), repeat=len(fks)):
@@ -105,19 +129,19 @@ def distribute_star(e: Evidence, mode: str = "conditional") -> DataFrame:
         for f, g in zip(fks, pattern, strict=True):
             here = here & (F.col(f"good_{f.name}") == F.lit(g))
         keys = [f"pk_{f.name}" for f in known]
-        pool = marked.where(here).groupBy(*keys).agg(*(F.coalesce(F.sum(c), F.lit(0.0)).alias(f"pool_{c}") for c in columns))
+        pools = marked.where(here & F.col("__pooled")).groupBy(*keys).agg(*(F.coalesce(F.sum(c), F.lit(0.0)).alias(f"pool_{c}") for c in columns))
         if keys and mode == "conditional":
-            weights = real.withColumn("__share", F.col("n_rows") / F.sum("n_rows").over(Window.partitionBy(*keys)))
-            found = weights.join(pool, keys)
+            weights = real.withColumn("__share", F.try_divide(F.col("__weight"), F.sum("__weight").over(Window.partitionBy(*keys)))).where("__share is not null")
+            found = weights.join(pools, keys)
             out = out.unionByName(found.select(*e.attrs, *(F.lit(0.0).alias(f"exact_{c}") for c in columns), *((F.col("__share") * F.col(f"pool_{c}")).alias(f"est_{c}") for c in columns)))
-            pool = pool.join(real.select(*keys).distinct(), keys, "left_anti")
-        left.append(pool.select(*(f"pool_{c}" for c in columns)))
+            pools = pools.join(real.where("__weight > 0").select(*keys).distinct(), keys, "left_anti")
+        left.append(pools.select(*(f"pool_{c}" for c in columns)))
     rest = left[0]
     for part in left[1:]:
         rest = rest.unionByName(part)
     rest = rest.agg(*(F.coalesce(F.sum(f"pool_{c}"), F.lit(0.0)).alias(f"pool_{c}") for c in columns))
     spread = real.crossJoin(F.broadcast(total)).crossJoin(F.broadcast(rest))
-    out = out.unionByName(spread.select(*e.attrs, *(F.lit(0.0).alias(f"exact_{c}") for c in columns), *((F.col("n_rows") / F.col("__all") * F.col(f"pool_{c}")).alias(f"est_{c}") for c in columns)))
+    out = out.unionByName(spread.select(*e.attrs, *(F.lit(0.0).alias(f"exact_{c}") for c in columns), *((F.col("__weight") / F.col("__all") * F.col(f"pool_{c}")).alias(f"est_{c}") for c in columns)))
     return out.groupBy(*e.attrs).agg(*(F.sum(f"{k}_{c}").alias(f"{k}_{c}") for k in ("exact", "est") for c in columns))
 
 
@@ -127,6 +151,7 @@ def bounds(e: Evidence) -> DataFrame:
     For sums the positive and negative evidence rows of the pool count apart; minima and maxima are
     bounded by those of the pool.
     """
+    e = e.store()
     columns = shareable(e)
     extremes = [c for c in dict.fromkeys(n for m in e.star.measures for n in m.partials) if c.startswith(("min_", "max_"))]
     is_good = e.all_(e.real)

@@ -9,6 +9,7 @@ table: joining first and grouping then, or grouping the fact by its key values f
 from __future__ import annotations
 
 from dataclasses import dataclass
+from typing import TYPE_CHECKING
 
 from pyspark import StorageLevel
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -17,6 +18,10 @@ from pyspark.sql import functions as F
 from refaudit.functions.keys import ABSENT, DANGLING, MATCHED, PLACEHOLDER, is_placeholder, is_real, key_status
 from refaudit.operators import partials
 from refaudit.operators.model import ForeignKey, StarQuery
+from refaudit.sources.scratch import Scratch
+
+if TYPE_CHECKING:
+    from refaudit.plans.planner import Stats
 
 JOIN_FIRST, GROUP_FIRST, AUTO = "join_first", "group_first", "auto"
 KEY, STATUS = "key", "status"
@@ -29,6 +34,8 @@ class Evidence:
     df: DataFrame
     star: StarQuery
     grain: str = KEY
+    #: Whether `df` reads rows that were computed before, so that reading it again costs no pass over the fact.
+    kept: bool = False
 
     @property
     def attrs(self) -> list[str]:
@@ -66,7 +73,17 @@ class Evidence:
     def keep(self, level: StorageLevel = StorageLevel.MEMORY_AND_DISK) -> Evidence:
         """Materialised once for several answers. Without this, an answer alone makes Catalyst turn the
         outer joins into inner ones, which is right and fast but computes no evidence."""
-        return Evidence(self.df.persist(level), self.star, self.grain)
+        return Evidence(self.df.persist(level), self.star, self.grain, True)
+
+    def release(self) -> None:
+        self.df.unpersist()
+
+    def store(self, scratch: Scratch | None = None) -> Evidence:
+        """Written once to the shared folder and read from there, so a lost executor takes nothing with it; goes when the driver ends."""
+        if self.kept:
+            return self
+        scratch = scratch or Scratch(self.df.sparkSession, "evidence")
+        return Evidence(scratch.keep(self.df), self.star, self.grain, True)
 
 
 def _join(rows: DataFrame, dim: DataFrame, fk: ForeignKey, spread_nulls: bool, hint: str | None) -> DataFrame:
@@ -88,17 +105,28 @@ def fact_key_summary(star: StarQuery) -> DataFrame:
     return rows.groupBy(*by).agg(F.count("*").alias("n_rows"), *partials.starts(star.measures))
 
 
-def build(star: StarQuery, order: str = JOIN_FIRST, grain: str = KEY, spread_nulls: bool = False, hints: dict[str, str] | None = None, broadcast_first: tuple[str, ...] = ()) -> Evidence:
-    """Evidence of `star`. `broadcast_first` names keys whose joins come first (all left joins on different keys commute)."""
+def build(
+    star: StarQuery, order: str = JOIN_FIRST, grain: str = KEY, spread_nulls: bool | None = None, hints: dict[str, str] | None = None, broadcast_first: tuple[str, ...] = (),
+    summary: DataFrame | None = None, known: Stats | None = None,
+) -> Evidence:
+    """Evidence of `star`. `broadcast_first` names keys whose joins come first (all left joins on different keys commute).
+
+    `summary` is a `fact_key_summary` that was written before, for GROUP_FIRST; `known` are statistics
+    that spare AUTO its pass. `spread_nulls` is by default on where AUTO joins the fact itself without
+    a broadcast: there all null keys would meet in one task.
+    """
+    spread = dict.fromkeys((f.name for f in star.fks), bool(spread_nulls))
     if order == AUTO:
         from refaudit.plans.planner import choose_order
 
-        plan = choose_order(star)
+        plan = choose_order(star, known, grain=grain)
         order, broadcast_first = plan.order, plan.broadcast
+        if spread_nulls is None and order == JOIN_FIRST:
+            spread = {f.name: f.name not in plan.broadcast for f in star.fks}
     grouped = order == GROUP_FIRST
-    rows = fact_key_summary(star) if grouped else star.fact_rows()
+    rows = (fact_key_summary(star) if summary is None else summary) if grouped else star.fact_rows()
     for fk in sorted(star.fks, key=lambda f: f.name not in broadcast_first):
-        rows = _join(rows, star.dim_rows(fk), fk, spread_nulls, (hints or {}).get(fk.name))
+        rows = _join(rows, star.dim_rows(fk), fk, spread[fk.name], (hints or {}).get(fk.name))
     rows = star.after_join(rows)
     attrs = [a.name for a in star.group]
     by: list[Column] = [F.col(a) for a in attrs]
@@ -139,4 +167,4 @@ def save(e: Evidence, path: str, mode: str = "error") -> None:
 
 
 def load(spark: SparkSession, path: str, star: StarQuery, grain: str = KEY) -> Evidence:
-    return Evidence(spark.read.parquet(path), star, grain)
+    return Evidence(spark.read.parquet(path), star, grain, True)

@@ -83,7 +83,13 @@ def _chosen(k: str, errors: Errors, n: str, total: str, duck: bool) -> str:
 
 
 def zipf_total(n: int) -> int:
-    return sum(ZIPF_UNIT // r for r in range(1, n + 1))
+    """Sum of ZIPF_UNIT // r for r from 1 to n, by runs of equal quotients: at most 20,000 steps for any n."""
+    total, r, last = 0, 1, min(n, ZIPF_UNIT)
+    while r <= last:
+        quotient = ZIPF_UNIT // r
+        end = min(last, ZIPF_UNIT // quotient)
+        total, r = total + quotient * (end - r + 1), end + 1
+    return total
 
 
 def _total(errors: Errors, n: int) -> int:

@@ -70,7 +70,7 @@ class StarQuery:
     group: tuple[Attr, ...] = ()
     measures: tuple[Measure, ...] = field(default_factory=lambda: (Measure("count_star", None, "n"),))
     where_fact: Column | str | None = None
-    where_dim: tuple[tuple[str, str], ...] = ()
+    where_dim: tuple[tuple[str, Column | str], ...] = ()
 
     def __post_init__(self) -> None:
         names = [f.name for f in self.fks]
@@ -103,7 +103,7 @@ class StarQuery:
         dim = self.dims[fk.parent]
         keep = [fk.value(fk.parent_keys).alias(f"pk_{fk.name}")]
         keep += [F.col(a.column).alias(a.name) for a in self.group if a.fk == fk.name]
-        keep += [F.coalesce(F.expr(p), F.lit(False)).alias(f"ok_{fk.name}_{i}") for i, (name, p) in enumerate(self.where_dim) if name == fk.name]
+        keep += [F.coalesce(F.expr(p) if isinstance(p, str) else p, F.lit(False)).alias(f"ok_{fk.name}_{i}") for i, (name, p) in enumerate(self.where_dim) if name == fk.name]
         return dim.select(*keep)
 
     def after_join(self, joined: DataFrame) -> DataFrame:

@@ -56,17 +56,19 @@ class Measure:
         }
         return {name: made[p]() for name, p in self.partials.items()}
 
-    def merge(self) -> dict[str, Column]:
-        """The same partials from those of parts."""
+    def merge(self, only: Column | None = None) -> dict[str, Column]:
+        """The same partials from those of parts, or of those parts that `only` holds for."""
         rule = {"min": F.min, "max": F.max, "hll": F.hll_union_agg}
-        return {name: rule.get(p, F.sum)(name) for name, p in self.partials.items()}
+        return {name: rule.get(p, F.sum)(F.col(name) if only is None else F.when(only, F.col(name))) for name, p in self.partials.items()}
 
     def finish(self) -> Column:
         key = "_".join(self.inputs)
         of = lambda p: F.col(f"{p}_{key}")
         if self.kind == "count_star":
-            out = F.col("n_rows")
-        elif self.kind in ("count", "sum", "min", "max"):
+            out = F.coalesce("n_rows", F.lit(0))
+        elif self.kind == "count":
+            out = F.coalesce(of("cnt"), F.lit(0))
+        elif self.kind in ("sum", "min", "max"):
             out = of(NEEDS[self.kind][0])
         elif self.kind == "avg":
             out = F.try_divide(of("sum").cast("double"), of("cnt"))
@@ -87,8 +89,8 @@ def starts(measures: tuple[Measure, ...]) -> list[Column]:
     return [c.alias(n) for n, c in {n: c for m in measures for n, c in m.start().items()}.items()]
 
 
-def merges(measures: tuple[Measure, ...]) -> list[Column]:
-    return [c.alias(n) for n, c in {n: c for m in measures for n, c in m.merge().items()}.items()]
+def merges(measures: tuple[Measure, ...], only: Column | None = None, prefix: str = "") -> list[Column]:
+    return [c.alias(prefix + n) for n, c in {n: c for m in measures for n, c in m.merge(only).items()}.items()]
 
 
 def names(measures: tuple[Measure, ...]) -> list[str]:

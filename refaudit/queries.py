@@ -6,23 +6,24 @@ the left-join pre-aggregate. Decimals come out as doubles and doubles are rounde
 
 from __future__ import annotations
 
-import tempfile
+import uuid
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from refaudit import workloads as wl
-from refaudit.functions.keys import money, register_sql
+from refaudit.functions.keys import clean_code, money, register_sql
 from refaudit.operators import answers, baselines, cube, diagnostics, estimate, etl, evidence
 from refaudit.operators.evidence import GROUP_FIRST, JOIN_FIRST, KEY, STATUS
-from refaudit.operators.inject import GEOMETRIC, PLAIN, UNIFORM, ZIPF, Errors, duck_sql
+from refaudit.operators.inject import GEOMETRIC, PLAIN, UNIFORM, ZIPF, Errors, duck_sql, inject
 from refaudit.operators.model import Attr, ForeignKey, StarQuery, validate
 from refaudit.operators.partials import Measure
 from refaudit.operators.temporal import asof_left, valid_at
 from refaudit.plans.engine import Engine
 from refaudit.plans.planner import choose_order
 from refaudit.plans.planner import stats as star_stats
+from refaudit.sources.scratch import Scratch, shared_root
 from refaudit.sources.tables import load, load_all
 from refaudit.streaming.audit import audit_stream
 
@@ -68,8 +69,8 @@ def _measure_sql(m: Measure) -> str:
 def _fact_sql(name: str, errors: Errors | None, doubled: bool = False) -> str:
     if errors is None:
         return "select * from lineitem"
-    table = SUPP4_TABLE if name == "w4" else "(select * from lineitem union all select * from lineitem)" if doubled else "lineitem"
-    return duck_sql(errors, table)
+    table = SUPP4_TABLE if name == "w4" else "lineitem"
+    return duck_sql(errors, f"(select * from {table} union all select * from {table})" if doubled else table)
 
 
 def _joins_sql(fks, kind: str = "join") -> str:
@@ -152,6 +153,19 @@ for _w in wl.WORKLOADS:
     _add(f"{_w}_key_report", lambda spark, d, w=_w: diagnostics.key_report(evidence.build(wl.star(spark, d, w), grain=STATUS)), _report_sql(_fact_sql(_w, Errors()), wl.WORKLOADS[_w][0]))
     _add(f"{_w}_clean_has_no_warning", lambda spark, d, w=_w: diagnostics.warnings(evidence.build(wl.star(spark, d, w, None), grain=STATUS)).where("kind <> 'PLACEHOLDER'").agg(F.count("*").alias("warnings")), "select cast(0 as bigint) as warnings")
 _add("w1_doubled", lambda spark, d: answers.consistent(evidence.build(wl.star(spark, d, "w1", doubled=True), GROUP_FIRST)), _inner_sql("w1", doubled=True))
+for _w in ("w1", "w2", "w3", "w4"):
+    for _order in (JOIN_FIRST, GROUP_FIRST):
+        _add(f"{_w}_doubled_{_order}", lambda spark, d, w=_w, o=_order: answers.consistent(evidence.build(wl.star(spark, d, w, doubled=True), o)), _inner_sql(_w, doubled=True))
+
+
+def materialised(spark: SparkSession, d: str, w: str) -> DataFrame:
+    """Grouping first with its intermediate table written, as opposed to left inside one plan."""
+    s = wl.star(spark, d, w)
+    return answers.consistent(evidence.build(s, GROUP_FIRST, summary=Scratch(spark, "summary").keep(evidence.fact_key_summary(s))))
+
+
+for _w in ("w1", "w4", "w5"):
+    _add(f"{_w}_group_first_materialised", lambda spark, d, w=_w: materialised(spark, d, w), _inner_sql(_w))
 _add("w1_spread_nulls", lambda spark, d: answers.consistent(evidence.build(wl.star(spark, d, "w1"), spread_nulls=True)), _inner_sql("w1"))
 
 # --- error laws and rates ---------------------------------------------------------------------
@@ -194,6 +208,18 @@ _add(
     f"select s_nationkey, round(cast(max({_dec('l_extendedprice')}) - min({_dec('l_extendedprice')}) as double), 6) as range_price, round(var_pop(l_quantity), 3) as var_quantity, round(stddev_pop(l_quantity), 3) as sd_quantity, "
     f"round(sum(l_extendedprice * l_quantity) / sum(l_quantity), 3) as wavg_price from {_F1} {_GOOD1} group by 1",
 )
+
+
+def approx_distinct_error(spark: SparkSession, d: str) -> DataFrame:
+    """The sketch's distinct counts beside exact ones."""
+    s = wl.star(spark, d, "w1").with_(measures=(Measure("approx_distinct", "l_partkey", "parts"),))
+    sketch = answers.consistent(evidence.build(s, GROUP_FIRST)).select(F.col("s_nationkey").alias("nation"), "parts")
+    exact = answers.labelled_rows(s).groupBy("s_nationkey").agg(F.count_distinct("l_partkey").alias("exact"))
+    both = exact.join(sketch, F.col("s_nationkey").eqNullSafe(F.col("nation")))
+    return both.select("s_nationkey", "exact", (F.abs(F.col("parts") - F.col("exact")) <= F.greatest(F.lit(1.0), 0.05 * F.col("exact"))).alias("within"))
+
+
+_add("approx_distinct_error", approx_distinct_error, f"select s_nationkey, count(distinct l_partkey) as exact, true as within from {_F1} {_GOOD1} group by 1")
 _add("approx_distinct", lambda spark, d: answers.consistent(evidence.build(wl.star(spark, d, "w1").with_(measures=(Measure("approx_distinct", "l_partkey", "parts"),)), GROUP_FIRST)))
 _add(
     "nullable_count",
@@ -232,6 +258,11 @@ _add(
     lambda spark, d: diagnostics.invalid_values(wl.star(spark, d, "w1", Errors(100_000, GEOMETRIC)), "supplier", 5).select("value", "n_rows"),
     f"select l_suppkey as value, count(*) as n_rows from ({duck_sql(Errors(100_000, GEOMETRIC))}) f where l_suppkey is not null and not {_exists(_S)} group by 1 order by 2 desc, 1 limit 5",
 )
+_add(
+    "invalid_values_from_summary",
+    lambda spark, d: diagnostics.invalid_values((s := wl.star(spark, d, "w4")), "part", summary=Scratch(spark, "summary").keep(evidence.fact_key_summary(s))).select("value", "n_rows"),
+    f"select l_partkey as value, count(*) as n_rows from ({_fact_sql('w4', Errors())}) f where l_partkey is not null and not {_exists(wl.PART)} group by 1",
+)
 _add("any_invalid", lambda spark, d: diagnostics.any_invalid(wl.star(spark, d, "w1"), "supplier").agg(F.count("*").alias("found")), "select cast(1 as bigint) as found")
 _add("bad_row_kinds", lambda spark, d: diagnostics.bad_row_kinds(evidence.build(wl.star(spark, d, "w5"), grain=STATUS)), f"select fk, unnest(['MATCHED', 'PLACEHOLDER', 'DANGLING', 'ABSENT']) as status, unnest([n_matched, n_placeholder, n_dangling, n_absent]) as n from ({_REPORT5}) r")
 _STATE = "case when n_absent + n_dangling > 0 then 'VIOLATED' when n_placeholder > 0 then 'STRICT' else 'RIGOROUS' end as state"
@@ -337,20 +368,69 @@ _add(
 )
 
 
+_add(
+    "estimate_without_placeholder_rows",
+    lambda spark, d: _est(estimate.distribute(evidence.build(wl.star(spark, d, "w1")), pool="unmatched")),
+    _EST.format(p="n / sum(n) over ()", real=_REAL, pool=_POOL.replace("or l_suppkey = 0 ", "")),
+)
+
+
+def star_vectors(spark: SparkSession, d: str) -> DataFrame:
+    """All badly keyed rows shared out by given vectors of both keys."""
+    e = evidence.build(wl.star(spark, d, "w4", Errors(100_000)))
+    given = {"supplier": load(spark, d, "supplier").select("s_suppkey", (F.col("s_suppkey") % 7 + 1).cast("double")), "part": load(spark, d, "part").select("p_partkey", (F.col("p_partkey") % 5 + 1).cast("double"))}
+    got = estimate.distribute_star(e, "independent", vectors=given)
+    return got.groupBy("s_nationkey").agg(F.round(F.sum("exact_n_rows"), 4).alias("exact_rows"), F.round(F.sum("est_n_rows"), 3).alias("est_rows"))
+
+
+_add(
+    "estimate_star_given_vectors",
+    star_vectors,
+    f"with {_COMBO}, w as (select *, cast((s % 7 + 1) * (p % 5 + 1) as double) as w from combo) "
+    f"select s_nationkey, round(sum(n), 4) as exact_rows, round(sum(n) + sum(w) / (select sum(w) from w) * (select count(*) from {_F4} where not (gs and gp)), 3) as est_rows from w join supplier on s_suppkey = s group by 1",
+)
+
+
+def accuracy_star(spark: SparkSession, d: str, ppm: int) -> StarQuery:
+    """The supplier key with all keys moved up by one, so that no clean row has the placeholder, an unknown supplier 0."""
+    t = load_all(spark, d, "lineitem", "supplier")
+    dim = t["supplier"].select((F.col("s_suppkey") + 1).alias("s_suppkey"), "s_nationkey").unionAll(spark.createDataFrame([(0, None)], "s_suppkey long, s_nationkey int"))
+    rows = t["lineitem"].withColumn("l_suppkey", F.col("l_suppkey") + 1)
+    rows = inject(rows, {"supplier": dim}, Errors(ppm, keys=("l_suppkey",))) if ppm else rows
+    return StarQuery(rows.withColumn("l_extendedprice", money(F.col("l_extendedprice"))), {"supplier": dim}, (wl.SUPPLIER,), (Attr("s_nationkey", "supplier"),), (Measure("sum", "l_extendedprice", "sum_price"),))
+
+
+RATES = (1_000, 10_000, 100_000)
+
+
 def estimate_accuracy(spark: SparkSession, d: str) -> DataFrame:
-    """How far each vector and the repaired data are from the clean truth, for growing error rates."""
-    truth = baselines.inner_grouped((c := wl.star(spark, d, "w1", None)).with_(fact=c.fact.where("l_suppkey <> 0")))
+    """How far the plain answer and each vector's estimate are from the clean answer, for growing error rates."""
+    truth = baselines.inner_grouped(accuracy_star(spark, d, 0))
     out = None
-    for ppm in (1_000, 10_000, 100_000):
-        e = evidence.build(wl.star(spark, d, "w1", Errors(ppm)))
+    for ppm in RATES:
+        e = evidence.build(accuracy_star(spark, d, ppm)).store()
         ways = {"exact": ("exact_sum_l_extendedprice", "frequency"), "frequency": ("est_sum_l_extendedprice", "frequency"), "uniform": ("est_sum_l_extendedprice", "uniform")}
         for name, (column, kind) in ways.items():
             got = estimate.accuracy(estimate.distribute(e, kind), truth, ["s_nationkey"], column, "sum_price").select(F.lit(ppm).alias("ppm"), F.lit(name).alias("vector"), "*")
             out = got if out is None else out.unionAll(got)
-    return out
+    return out.withColumns({c: F.round(c, 2) for c in ("est_total", "truth_total")})
+
+
+def _accuracy_sql(ppm: int) -> str:
+    moved = duck_sql(Errors(ppm, keys=("l_suppkey",)), "(select * replace (l_suppkey + 1 as l_suppkey) from lineitem)").replace("(select count(*) from supplier)", "(select count(*) + 1 from supplier)")
+    price = f"cast(sum({_dec('l_extendedprice')}) as double)"
+    parts = f"(select s_nationkey, {price} as s, cast(count(*) as double) as n from ({moved}) f join supplier on l_suppkey = s_suppkey + 1 group by s_suppkey, s_nationkey)"
+    pool = f"(select coalesce({price}, 0) as ps from ({moved}) f where l_suppkey is null or l_suppkey not in (select s_suppkey + 1 from supplier))"
+    truth = f"(select s_nationkey, {price} as truth from lineitem join supplier on l_suppkey = s_suppkey group by 1)"
+    ways = f"(select s_nationkey, sum(s) as exact, sum(s + share * ps) as frequency, sum(s + even * ps) as uniform from (select *, n / sum(n) over () as share, 1.0 / count(*) over () as even from {parts} r) t, {pool} q group by 1)"
+    return " union all ".join(
+        f"select {ppm} as ppm, '{way}' as vector, count(*) as groups, round(avg(abs({way} - truth) / abs(truth)), 6) as mean_error, round(max(abs({way} - truth) / abs(truth)), 6) as max_error, "
+        f"round(sum({way}), 2) as est_total, round(sum(truth), 2) as truth_total from {ways} w join {truth} t using (s_nationkey)"
+        for way in ("exact", "frequency", "uniform")
+    )
 
 
-_add("estimate_accuracy", estimate_accuracy)
+_add("estimate_accuracy", estimate_accuracy, " union all ".join(map(_accuracy_sql, RATES)))
 
 # --- cubes ------------------------------------------------------------------------------------
 
@@ -389,6 +469,18 @@ _add(
     "select p_brand, " + ", ".join(f"count(*) filter (s_nationkey = {k} and not bad) as n_{k}" for k in (1, 2, 3)) + f", count(*) filter (bad) as bad from {_CUBE_ROWS} t group by 1",
 )
 
+_NATIONS = list(range(25))
+_add(
+    "cube_pivot_all_nations",
+    lambda spark, d: cube.pivot(_cube_star(spark, d), "p_brand", "s_nationkey", "sum_price", _NATIONS).withColumnsRenamed({str(k): f"n{k}" for k in _NATIONS}),
+    "select p_brand, " + ", ".join(f"round(cast(sum({_dec('l_extendedprice')}) filter (s_nationkey = {k}) as double), 6) as n{k}" for k in _NATIONS) + f" from {_CUBE_ROWS} t where not bad group by 1",
+)
+_add(
+    "cube_crosstab_all_nations",
+    lambda spark, d: cube.crosstab(_cube_star(spark, d), "p_brand", "s_nationkey", _NATIONS),
+    "select p_brand, " + ", ".join(f"count(*) filter (s_nationkey = {k} and not bad) as n_{k}" for k in _NATIONS) + f", count(*) filter (bad) as bad from {_CUBE_ROWS} t group by 1",
+)
+
 # --- loading, SQL front end, engine, planner --------------------------------------------------
 
 _BAD5 = " or ".join(f"not coalesce({_exists(f)}, false)" for f in wl.WORKLOADS["w5"][0])
@@ -407,7 +499,17 @@ def _views(spark: SparkSession, d: str) -> Engine:
         df.createOrReplaceTempView(f"ra_{name}")
     wl.dirty_lineitem(spark, d, Errors()).createOrReplaceTempView("ra_lineitem")
     keys = tuple(ForeignKey(f.name, f.column, f"ra_{f.parent}", f.parent_key, f.placeholder) for f in (wl.ORDERS, wl.PART, wl.SUPPLIER))
-    return Engine(spark, keys)
+    # The same suppliers under the fact's name of the key, for USING and NATURAL.
+    load(spark, d, "supplier").withColumnRenamed("s_suppkey", "l_suppkey").createOrReplaceTempView("ra_supplier_by_key")
+    return Engine(spark, (*keys, ForeignKey("supplier_by_key", "l_suppkey", "ra_supplier_by_key", "l_suppkey", (0,))))
+
+
+def _rewritten(spark: SparkSession, d: str, text: str) -> DataFrame:
+    """The answer by way of the rewriting, which must apply."""
+    engine = _views(spark, d)
+    if engine.explain_rewrite(text).startswith("not"):
+        raise ValueError(engine.explain_rewrite(text))
+    return engine.sql(text, ("answer",)).answer
 
 
 GENERATED = wl.aggregate_sql("ra_lineitem", [("ra_supplier", "l_suppkey", "s_suppkey"), ("ra_part", "l_partkey", "p_partkey")], ["s_nationkey", "p_brand"], [("sum", "l_extendedprice", "total"), ("count", "*", "n")])
@@ -423,30 +525,100 @@ _add(
     .answer,
     f"select s_nationkey, round(cast(sum({_dec('l_extendedprice')}) as double), 6) as total, count(*) as n from {_F1} join supplier on l_suppkey = s_suppkey where {_dec('l_quantity')} > 5 and s_acctbal > 0 group by 1 having count(*) > 10 order by sum({_dec('l_extendedprice')}) desc, 1 limit 4",
 )
+_TOTAL = f"round(cast(sum({_dec('l_extendedprice')}) as double), 6) as total"
+for _name, _text, _oracle in (
+    ("total", "select sum(l_extendedprice) as total, count(*) as n from ra_lineitem join ra_supplier on l_suppkey = s_suppkey", f"select {_TOTAL}, count(*) as n from {_F1} {_GOOD1}"),
+    ("total_of_nothing", "select sum(l_extendedprice) as total, count(*) as n, count(l_quantity) as q from ra_lineitem join ra_supplier on l_suppkey = s_suppkey where l_quantity < 0", f"select {_TOTAL}, count(*) as n, count(l_quantity) as q from {_F1} {_GOOD1} where l_quantity < 0"),
+    ("using", "select s_nationkey, sum(l_extendedprice) as total from ra_lineitem join ra_supplier_by_key using (l_suppkey) group by s_nationkey", f"select s_nationkey, {_TOTAL} from {_F1} {_GOOD1} group by 1"),
+    ("natural", "select s_nationkey, sum(l_extendedprice) as total, max(l_suppkey) as top from ra_lineitem natural join ra_supplier_by_key group by 1 having count(*) > 2", f"select s_nationkey, {_TOTAL}, max(l_suppkey) as top from {_F1} {_GOOD1} group by 1 having count(*) > 2"),
+    (
+        "comma",
+        "select s.s_nationkey, p.p_brand as brand, sum(l.l_extendedprice) as total from ra_lineitem l, ra_supplier s, ra_part p where l.l_suppkey = s.s_suppkey and p.p_partkey = l.l_partkey and l.l_discount > 0.04 and p.p_brand <> 'Brand#1.1' group by s.s_nationkey, p.p_brand",
+        f"select s_nationkey, p_brand as brand, {_TOTAL} from {_F1} {_GOOD1} join part on l_partkey = p_partkey where l_discount > 0.04 and p_brand <> 'Brand#1.1' group by 1, 2",
+    ),
+    (
+        "filter_and_expressions",
+        "select s_nationkey as nation, sum(l_extendedprice) filter (where l_discount > 0.05) as dear, count(*) filter (where l_returnflag = 'R') as returned, count(null) as none, sum(l_extendedprice * 2) / count(*) as twice from ra_lineitem join ra_supplier on l_suppkey = s_suppkey group by s_nationkey",
+        f"select s_nationkey as nation, round(cast(sum({_dec('l_extendedprice')}) filter (l_discount > 0.05) as double), 6) as dear, count(*) filter (l_returnflag = 'R') as returned, cast(0 as bigint) as none, round(cast(sum({_dec('l_extendedprice')}) as double) * 2 / count(*), 6) as twice from {_F1} {_GOOD1} group by 1",
+    ),
+    (
+        "sorted_by_hidden",
+        "select s.s_nationkey from ra_lineitem l join ra_supplier s on l.l_suppkey = s.s_suppkey group by s.s_nationkey order by sum(l.l_extendedprice) desc nulls last, s.s_nationkey limit 3",
+        f"select s_nationkey from {_F1} {_GOOD1} group by 1 order by sum({_dec('l_extendedprice')}) desc, 1 limit 3",
+    ),
+    ("labels", wl.label_sql("ra_lineitem", "ra_supplier", "l_suppkey", "s_suppkey", ["l_orderkey", "l_linenumber", "l_suppkey", "s_name"]), f"select l_orderkey, l_linenumber, l_suppkey, s_name from {_F1} {_GOOD1}"),
+    (
+        "filtered_labels",
+        "select l_orderkey, upper(s_name) as name, p_brand from ra_lineitem, ra_supplier, ra_part where l_suppkey = s_suppkey and l_partkey = p_partkey and l_quantity > 40.5 and s_nationkey in (1, 2, 3)",
+        f"select l_orderkey, upper(s_name) as name, p_brand from {_F1} {_GOOD1} join part on l_partkey = p_partkey where l_quantity > 40.5 and s_nationkey in (1, 2, 3)",
+    ),
+):
+    _add(f"sql_{_name}", lambda spark, d, t=_text: _rewritten(spark, d, t), _oracle)
+
+
+def label_report(spark: SparkSession, d: str) -> DataFrame:
+    """What a tool shows beside labelled rows: why rows are missing."""
+    return _views(spark, d).sql(wl.label_sql("ra_lineitem", "ra_supplier", "l_suppkey", "s_suppkey", ["l_orderkey", "s_name"])).report
+
+
+_add("sql_label_report", label_report, _report_sql(DIRTY, (wl.SUPPLIER,)))
 _add(
     "sql_left_alone",
     lambda spark, d: _views(spark, d).sql("select p_brand, count(distinct l_suppkey) as suppliers from ra_lineitem join ra_part on l_partkey = p_partkey group by p_brand"),
     f"select p_brand, count(distinct l_suppkey) as suppliers from {_F1} join part on l_partkey = p_partkey group by 1",
 )
-_add("engine_answer", lambda spark, d: Engine(spark).run(wl.star(spark, d, "w5"), ("answer", "report", "total")).answer, _inner_sql("w5"))
-_add("engine_total", lambda spark, d: Engine(spark).run(wl.star(spark, d, "w1"), ("total", "report")).total, ORACLES["total_without_placeholder"])
+_add("engine_answer", lambda spark, d: Engine(spark).run(wl.star(spark, d, "w5"), ("answer", "report", "total"), keep=False).answer, _inner_sql("w5"))
+_add("engine_total", lambda spark, d: Engine(spark).run(wl.star(spark, d, "w1"), ("total", "report"), keep=False).total, ORACLES["total_without_placeholder"])
+_add("engine_report", lambda spark, d: Engine(spark).run(wl.star(spark, d, "w5"), ("answer", "report", "total"), keep=False).report, _report_sql(DIRTY, wl.WORKLOADS["w5"][0]))
+
+
+def from_saved(spark: SparkSession, d: str, what: str) -> DataFrame:
+    """Evidence saved by one call and answered from by a later one, without a pass over the fact."""
+    s = wl.star(spark, d, "w5")
+    path = f"{shared_root(spark)}/saved-{uuid.uuid4().hex}"
+    evidence.save(evidence.build(s, grain=STATUS), path)
+    return getattr(Engine(spark).from_evidence(evidence.load(spark, path, s, STATUS)), what)
+
+
+_add("saved_evidence_answer", lambda spark, d: from_saved(spark, d, "answer"), _inner_sql("w5"))
+_add("saved_evidence_report", lambda spark, d: from_saved(spark, d, "report"), _report_sql(DIRTY, wl.WORKLOADS["w5"][0]))
 
 
 def order_choice(spark: SparkSession, d: str) -> DataFrame:
-    """The planner's choice and its inputs for each workload."""
+    """The planner's choice and its inputs for each workload and grain."""
     rows = []
     for w in wl.WORKLOADS:
         s = wl.star(spark, d, w)
         known = star_stats(s)
         for limit in (None, 0):
-            p = choose_order(s, known, limit)
-            rows.append((w, "broadcast" if limit is None else "shuffled", p.order, known.rows, known.distinct_keys, round(known.group_size, 2), p.join_first_cost, p.group_first_cost))
-    return spark.createDataFrame(rows, "workload string, joins string, chosen string, n_rows long, distinct_keys long, group_size double, join_first_cost double, group_first_cost double")
+            for grain in (KEY, STATUS):
+                p = choose_order(s, known, limit, grain)
+                rows.append((w, "broadcast" if limit is None else "shuffled", grain, p.order, known.rows, known.distinct_keys, round(known.group_size, 2), p.join_first_cost, p.group_first_cost))
+    return spark.createDataFrame(rows, "workload string, joins string, grain string, chosen string, n_rows long, distinct_keys long, group_size double, join_first_cost double, group_first_cost double")
 
 
 _add("order_choice", order_choice)
 
 
+def group_sizes(spark: SparkSession, d: str) -> DataFrame:
+    """Exact rows and distinct compound keys of each workload, and whether the planner's sketch is within a twentieth."""
+    out = None
+    for w in wl.WORKLOADS:
+        s = wl.star(spark, d, w)
+        keys = s.fact_rows().groupBy(*(f"fk_{f.name}" for f in s.fks)).agg(F.count("*").alias("n"))
+        sketched = star_stats(s).distinct_keys
+        found = keys.agg(F.sum("n").alias("n_rows"), F.count("*").alias("distinct_keys")).select(F.lit(w).alias("workload"), "n_rows", "distinct_keys", (F.abs(F.lit(sketched) - F.col("distinct_keys")) <= 2 + F.col("distinct_keys") / 20).alias("within"))
+        out = found if out is None else out.unionAll(found)
+    return out
+
+
+_add(
+    "group_sizes",
+    group_sizes,
+    " union all ".join(f"select '{w}' as workload, cast(sum(n) as bigint) as n_rows, count(*) as distinct_keys, true as within from (select count(*) as n from ({_fact_sql(w, Errors())}) f group by {', '.join(_col(f) for f in wl.WORKLOADS[w][0])}) t" for w in wl.WORKLOADS),
+)
+
+
 def evidence_sizes(spark: SparkSession, d: str) -> DataFrame:
     """Rows of the fact and of KEY and STATUS evidence for each workload."""
     out = None
@@ -460,7 +632,16 @@ def evidence_sizes(spark: SparkSession, d: str) -> DataFrame:
     return out
 
 
-_add("evidence_sizes", evidence_sizes)
+def _sizes_sql(w: str) -> str:
+    fks, group, _ = wl.WORKLOADS[w]
+    fact, by = _fact_sql(w, Errors()), ", ".join(a.name for a in group)
+    joined = f"from ({fact}) f {_joins_sql(fks, 'left join')}"
+    pks = ", ".join(f"{f.parent}.{f.parent_key} as pk{i}" for i, f in enumerate(fks))
+    statuses = ", ".join(f"{_status_sql(f)} as st{i}" for i, f in enumerate(fks))
+    return f"select '{w}' as workload, (select count(*) from ({fact}) f) as fact_rows, (select count(*) from (select distinct {by}, {pks} {joined})) as key_rows, (select count(*) from (select distinct {by}, {statuses} {joined})) as status_rows"
+
+
+_add("evidence_sizes", evidence_sizes, " union all ".join(map(_sizes_sql, wl.WORKLOADS)))
 
 # --- other keys -------------------------------------------------------------------------------
 
@@ -589,8 +770,11 @@ _add(
 )
 _add(
     "clean_event_codes",
-    lambda spark, d: load(spark, d, "events").select(F.get_json_object("props", "$.k").alias("k"), F.col("event_type")).groupBy("event_type").agg(F.count("*").alias("n")),
-    "select event_type, count(*) as n from events group by 1",
+    lambda spark, d: load(spark, d, "events")
+    .select(clean_code(F.when(F.col("event_id") % 11 == 0, F.lit("  ")).when(F.col("event_id") % 3 == 0, F.concat(F.lit("  "), F.initcap("event_type"), F.lit(" "))).otherwise(F.col("event_type"))).alias("code"), F.get_json_object("props", "$.k").cast("long").alias("k"))
+    .groupBy("code")
+    .agg(F.count("*").alias("n"), F.count("k").alias("n_k"), F.sum("k").alias("sum_k")),
+    "select case when event_id % 11 = 0 then null else upper(event_type) end as code, count(*) as n, count(props ->> '$.k') as n_k, cast(sum(cast(props ->> '$.k' as bigint)) as bigint) as sum_k from events group by 1",
 )
 
 
@@ -603,7 +787,7 @@ def _stream(spark: SparkSession, d: str, slide: str | None = None) -> DataFrame:
     events = events.withColumn("user_id", bad).withColumn("ts", F.col("ts").cast("timestamp"))
     counts = audit_stream(events, load(spark, d, "customer"), ForeignKey("customer", "user_id", "customer", "c_custkey"), "1 day", slide)
     name = f"ra_stream_{abs(hash((d, slide))) % 10**9}_{next(_numbers)}"
-    where = spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp()
+    where = shared_root(spark)
     query = counts.writeStream.outputMode("complete").format("memory").queryName(name).option("checkpointLocation", f"{where}/{name}").trigger(availableNow=True).start()
     query.awaitTermination()
     return spark.table(name).select(F.date_format("window_start", "yyyy-MM-dd HH").alias("start"), "n_rows", "n_absent", "n_dangling", "n_matched")
