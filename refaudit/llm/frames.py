@@ -24,8 +24,10 @@ from pyspark.sql.types import StructType
 
 from refaudit.llm.ship import ship
 
-#: Bytes of texts that a frame holds, one longer text apart.
-SLICE_BYTES = 3 << 20
+#: Bytes of texts that a frame holds, one longer text apart, and what each row weighs besides.
+SLICE_BYTES, ROW_BYTES = 3 << 20, 64
+#: Bytes of the Arrow batches that Spark hands to Python; set for the session, where more is allowed.
+BATCH_BYTES = 4 << 20
 
 Frames = Iterator[pd.DataFrame]
 
@@ -51,8 +53,8 @@ def release() -> None:
 
 
 def _weights(batch: pa.RecordBatch) -> np.ndarray:
-    """Bytes of text in each row."""
-    total = np.zeros(batch.num_rows, np.int64)
+    """Bytes of each row."""
+    total = np.full(batch.num_rows, ROW_BYTES, np.int64)
     for column in batch.columns:
         if pa.types.is_string(column.type) or pa.types.is_binary(column.type) or pa.types.is_large_string(column.type) or pa.types.is_large_binary(column.type):
             total += pc.fill_null(pc.binary_length(column), 0).to_numpy(zero_copy_only=False).astype(np.int64)
@@ -70,7 +72,7 @@ def spans(weights: np.ndarray, limit: int) -> Iterator[tuple[int, int]]:
         at = stop
 
 
-def _column(values: pa.Array) -> pd.Series:
+def _column(values: pa.Array | pa.ChunkedArray) -> pd.Series:
     kind = values.type
     if pa.types.is_string(kind) or pa.types.is_large_string(kind):
         values = values.cast(pa.large_binary() if pa.types.is_large_string(kind) else pa.binary())
@@ -80,11 +82,31 @@ def _column(values: pa.Array) -> pd.Series:
     return values.to_pandas()
 
 
+def _frame(parts: list[pa.RecordBatch]) -> pd.DataFrame:
+    table = pa.Table.from_batches(parts)
+    return pd.DataFrame({name: _column(table.column(i)) for i, name in enumerate(table.schema.names)})
+
+
 def slices(batches: Iterator[pa.RecordBatch], limit: int = SLICE_BYTES) -> Frames:
+    """Frames of about `limit` bytes, cut out of larger batches or put together from smaller ones."""
+    held: list[pa.RecordBatch] = []
+    size = 0
     for batch in batches:
-        for at, stop in spans(_weights(batch), limit):
-            part = batch.slice(at, stop - at)
-            yield pd.DataFrame({name: _column(part.column(i)) for i, name in enumerate(part.schema.names)})
+        weights = _weights(batch)
+        for at, stop in spans(weights, limit):
+            own = int(weights[at:stop].sum())
+            if held and size + own > limit:
+                yield _frame(held)
+                held, size = [], 0
+            held.append(batch.slice(at, stop - at))
+            size += own
+    if held:
+        yield _frame(held)
+
+
+def small_batches(spark: SparkSession) -> None:
+    """An Arrow batch is held by the executor and by its Python worker, several times over while it is written."""
+    spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", str(BATCH_BYTES))
 
 
 def _batch(frame: pd.DataFrame, schema: pa.Schema) -> pa.RecordBatch:
@@ -95,6 +117,7 @@ def _batch(frame: pd.DataFrame, schema: pa.Schema) -> pa.RecordBatch:
 def map_frames(df: DataFrame, run: Callable[[Frames], Frames], schema: str, limit: int = SLICE_BYTES) -> DataFrame:
     """`df.mapInPandas(run, schema)`, but for slices instead of whole Arrow batches, texts as bytes and exact integers."""
     ship(df.sparkSession)
+    small_batches(df.sparkSession)
     arrow = to_arrow_schema(StructType.fromDDL(schema))
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -109,6 +132,7 @@ def map_frames(df: DataFrame, run: Callable[[Frames], Frames], schema: str, limi
 def text_scores(spark: SparkSession, start: Callable[[], Callable[[list], np.ndarray]]):
     """A column function with a double for each text, by the function of a list of texts that `start()` makes in each task."""
     ship(spark)
+    small_batches(spark)
 
     def run(parts: Iterator[pa.Array]) -> Iterator[pa.Array]:
         score = start()

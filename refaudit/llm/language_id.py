@@ -1,19 +1,21 @@
 """Language identification by hierarchical discrimination.
 
-Texts are bags of hashed byte n-grams. First the language family is predicted, then one-versus-one
-linear support vector machines separate the languages of that family; both levels vote with
-pairwise margins. Families are those of a fixed table of language codes; a learned language that is
-not in it is a family of its own.
-
-Work at scale: training uses a bounded, documented sample of labelled rows whose n-gram frequencies
-are made on the executors; of the languages only the MAX_LANGUAGES most frequent are learned, and
-documents of any other get one of those; scoring is one pass without a shuffle, in which a text's margins are
-means of looked-up weights over all its n-grams.
+Texts are bags of hashed byte n-grams. First the language family is predicted, by one linear support
+vector machine for each family against all others; then one-versus-one machines separate the
+languages of that family and vote with their margins. Families are those of a fixed table of language
+codes; a learned language that is not in it is a family of its own. Every value of `lang` outside the
+held-out fold is learned, however many there are.
+
+Work at scale: training uses a documented sample of labelled rows (bounded for each language), whose
+n-gram frequencies are made on the executors. The model grows with the number of families and with
+the pairs of languages within one family, not with the documents. Scoring is one pass without a
+shuffle, in which a text's margins are means of looked-up weights over all its n-grams; a family's
+machines run for its own texts only.
 
 Edge cases: a null text, or one without a letter, is `und` with score 0. A letter-bearing text
 without n-grams (a single letter) gets the class that the biases favour. Without labelled rows every
 text is `und`. Repeated rows and repeated or null doc_ids are scored each for itself; a null doc_id
-or null lang trains nothing. An empty table gives an empty result. Other columns are ignored.
+or null lang trains nothing. Of equal votes the family, then the language, that sorts first wins. An empty table gives an empty result. Other columns are ignored.
 """
 
 from __future__ import annotations
@@ -35,7 +37,9 @@ BINS = 1 << 12
 ORDERS = (2, 3)
 #: About so many labelled rows train the machines, shared evenly among the languages.
 SAMPLE_ROWS = 1200
-MAX_LANGUAGES = 200
+#: Of each language at least about so many rows train, however many languages there are.
+LANGUAGE_ROWS = 8
+_UNIT = 1_000_000
 UNDETERMINED = "und"
 
 # Families of languages by ISO 639-1 code.
@@ -102,38 +106,54 @@ def gram_frequencies(raw: bytes) -> np.ndarray:
     return out / max(1.0, out.sum())
 
 
+@dataclass
+class Machines:
+    """Linear machines over the same n-grams: one column of weights and one bias for each."""
+
+    weights: np.ndarray
+    biases: np.ndarray
+
+    def margins(self, raw: list[bytes]) -> np.ndarray:
+        sums, counts = gram_sums(raw, self.weights)
+        return sums / np.maximum(1, counts)[:, None] + self.biases
+
+
 @dataclass
 class Model:
     languages: list[str]
     families: list[str]
-    #: Pairs of families, then pairs of languages of one family: (level, first, second).
-    pairs: list[tuple[str, str, str]]
-    weights: np.ndarray
-    biases: np.ndarray
+    #: One machine for each family against all others; one in all for two families, none for one.
+    of_family: Machines
+    #: For each family the numbers of its languages, its pairs of places among them, and the pairs' machines.
+    inner: list[tuple[list[int], list[tuple[int, int]], Machines]]
     sharpness: float = 1.0
 
-    def decide(self, margins: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """(language numbers, scores in 0..1) from the margins of all pairs."""
-        prob = 1 / (1 + np.exp(-self.sharpness * np.clip(margins, -30, 30)))
-        kin = {f: [k for k in self.languages if family_of(k) == f] for f in self.families}
-        votes = np.zeros((len(margins), len(self.families)))
-        for column, (level, a, b) in enumerate(self.pairs):
-            if level == "family":
-                votes[:, self.families.index(a)] += prob[:, column]
-                votes[:, self.families.index(b)] += 1 - prob[:, column]
-        family = votes.argmax(1)
-        sure = votes.max(1) / max(1, len(self.families) - 1) if len(self.families) > 1 else np.ones(len(margins))
-        chosen, score = np.zeros(len(margins), int), np.zeros(len(margins))
-        for k, name in enumerate(self.families):
+    def _sure(self, margins: np.ndarray) -> np.ndarray:
+        return 1 / (1 + np.exp(-self.sharpness * np.clip(margins, -30, 30)))
+
+    def decide(self, raw: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+        """(language numbers, scores in 0..1); the machines of a family run for its texts only."""
+        if len(self.families) == 1:
+            family, sure = np.zeros(len(raw), int), np.ones(len(raw))
+        else:
+            prob = self._sure(self.of_family.margins(raw))
+            prob = np.concatenate([prob, 1 - prob], axis=1) if len(self.families) == 2 else prob
+            family, sure = prob.argmax(1), prob.max(1) / np.maximum(1e-12, prob.sum(1))
+        chosen, score = np.zeros(len(raw), int), np.zeros(len(raw))
+        for k, (own, pairs, machines) in enumerate(self.inner):
             rows = np.flatnonzero(family == k)
-            inner = np.zeros((len(rows), len(kin[name])))
-            for column, (level, a, b) in enumerate(self.pairs):
-                if level == name:
-                    inner[:, kin[name].index(a)] += prob[rows, column]
-                    inner[:, kin[name].index(b)] += 1 - prob[rows, column]
-            best = inner.argmax(1)
-            chosen[rows] = [self.languages.index(kin[name][b]) for b in best]
-            score[rows] = sure[rows] * (inner.max(1) / (len(kin[name]) - 1) if len(kin[name]) > 1 else 1.0)
+            if not len(rows):
+                continue
+            if not pairs:
+                chosen[rows], score[rows] = own[0], sure[rows]
+                continue
+            prob = self._sure(machines.margins([raw[r] for r in rows]))
+            votes = np.zeros((len(rows), len(own)))
+            for column, (a, b) in enumerate(pairs):
+                votes[:, a] += prob[:, column]
+                votes[:, b] += 1 - prob[:, column]
+            best = votes.argmax(1)
+            chosen[rows], score[rows] = np.array(own)[best], sure[rows] * votes.max(1) / (len(own) - 1)
         return chosen, np.clip(score, 0, 1)
 
 
@@ -162,26 +182,37 @@ def train(x: np.ndarray, languages: list[str]) -> Model:
     """`x`: n-gram frequencies, one row per text."""
     names = sorted(set(languages))
     families = sorted({family_of(k) for k in names})
-    own = np.array([family_of(k) for k in languages])
-    spoken = np.array(languages)
-    pairs = [("family", a, b) for a, b in combinations(families, 2)]
-    pairs += [(f, a, b) for f in families for a, b in combinations([k for k in names if family_of(k) == f], 2)]
+    family = {k: families.index(family_of(k)) for k in names}
+    spoken = np.array([names.index(k) for k in languages])
+    own = np.array([family[k] for k in languages])
     x = x.astype(np.float32)
     scale = 1 / np.sqrt(x.mean(0) + np.float32(1e-5))
     norm = float(np.sqrt(((x * scale) ** 2).sum(1).mean())) or 1.0
     scaled = x * (scale / np.float32(norm))
-    weights, biases, margins = np.zeros((x.shape[1], len(pairs))), np.zeros(len(pairs)), []
-    for column, (level, a, b) in enumerate(pairs):
-        of = own if level == "family" else spoken
-        rows = np.flatnonzero((of == a) | (of == b))
-        y = np.where(of[rows] == a, 1.0, -1.0)
-        w, bias = _svm(scaled[rows], y)
-        weights[:, column], biases[column] = w * scale / norm, bias
-        margins.append(y * (scaled[rows] @ w + bias))
-    model = Model(names, families, pairs, weights, biases)
+    margins: list[np.ndarray] = []
+
+    def machines(tasks: list[tuple[np.ndarray, np.ndarray]]) -> Machines:
+        """Of (rows, which of them count as +1)."""
+        weights, biases = np.zeros((x.shape[1], len(tasks)), np.float32), np.zeros(len(tasks))
+        for column, (rows, first) in enumerate(tasks):
+            y = np.where(first, 1.0, -1.0)
+            w, bias = _svm(scaled[rows], y)
+            weights[:, column], biases[column] = w * scale / norm, bias
+            margins.append(y * (scaled[rows] @ w + bias))
+        return Machines(weights, biases)
+
+    every = np.arange(len(own))
+    of_family = machines([(every, own == k) for k in range(len(families) if len(families) > 2 else len(families) - 1)])
+    inner = []
+    for k in range(len(families)):
+        kin = [i for i, name in enumerate(names) if family[name] == k]
+        pairs = list(combinations(range(len(kin)), 2))
+        tasks = [(np.flatnonzero((spoken == kin[a]) | (spoken == kin[b])), kin[a]) for a, b in pairs]
+        inner.append((kin, pairs, machines([(rows, spoken[rows] == first) for rows, first in tasks])))
+    model = Model(names, families, of_family, inner)
     if margins:
-        every = np.concatenate(margins)
-        model.sharpness = float(min((np.log1p(np.exp(-k * every)).mean(), k) for k in (1, 2, 3, 4, 6, 8))[1])
+        all_margins = np.concatenate(margins)
+        model.sharpness = float(min((np.log1p(np.exp(-k * all_margins)).mean(), k) for k in (1, 2, 3, 4, 6, 8))[1])
     return model
 
 
@@ -189,25 +220,26 @@ def _featurise(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
     for batch in batches:
         raws = [raw for _, part in blocks(list(batch["text"])) for raw in part]
         if raws:
-            yield pd.DataFrame({"label": batch["label"].to_numpy(), "x": [gram_frequencies(r).astype(np.float32) for r in raws]})
+            yield pd.DataFrame({"doc_id": batch["doc_id"].to_numpy(), "label": [utf8(k).decode() for k in batch["label"]], "x": [gram_frequencies(r).astype(np.float32) for r in raws]})
 
 
-def fit(docs: DataFrame, text_col: str = "text", id_col: str = "doc_id", lang_col: str = "lang", rows: int = SAMPLE_ROWS) -> Model | None:
-    """Learns from about `rows` documents outside the held-out fold; None if there is none."""
-    usable = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"), F.col(lang_col).alias("label"))
+def fit(docs: DataFrame, text_col: str = "text", id_col: str = "doc_id", lang_col: str = "lang", rows: int = SAMPLE_ROWS, least: int = LANGUAGE_ROWS) -> Model | None:
+    """Learns from about `rows` documents outside the held-out fold, but `least` of each language; None if there is none."""
+    usable = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"), F.col(lang_col).alias("label"))
     usable = usable.where("doc_id is not null and label is not null and text is not null").where(fold("doc_id") != 0)
-    counts = usable.groupBy("label").agg(F.count("*").alias("n")).orderBy(F.desc("n"), "label").limit(MAX_LANGUAGES).collect()
+    toss = F.pmod(F.xxhash64("doc_id"), F.lit(_UNIT))
+    counts = usable.groupBy(F.col("label").cast("string").alias("label")).agg(F.count("*").alias("n"), F.min(toss).alias("first")).collect()
     if not counts:
         return None
-    per = max(1, rows // len(counts))
-    toss = F.pmod(F.xxhash64("doc_id"), F.lit(1_000_000))
-    below = F.lit(False)
-    for r in counts:
-        below = below | ((F.col("label") == r["label"]) & (toss < -(-1_000_000 * per // r["n"])))
-    sample = map_frames(usable.where(below).select("label", "text"), _featurise, "label string, x array<float>").toPandas()
+    per = max(least, rows // len(counts))
+    # One row per language, each of which takes its first document at least. Of a repeated doc_id and language the smallest text enters.
+    shares = docs.sparkSession.createDataFrame([(r["label"], max(-(-_UNIT * per // r["n"]), r["first"] + 1)) for r in counts], "label string, share long")
+    picked = usable.withColumn("label", F.col("label").cast("string")).join(F.broadcast(shares), "label").where(toss < F.col("share"))
+    picked = picked.groupBy("doc_id", "label").agg(F.min("text").alias("text"))
+    sample = map_frames(picked, _featurise, "doc_id long, label string, x array<float>").toPandas()
     if not len(sample):
         return None
-    order = np.argsort(sample["label"].to_numpy(str), kind="stable")
+    order = np.lexsort((sample["doc_id"].to_numpy(np.int64), sample["label"].to_numpy(str)))
     return train(np.stack(sample["x"].to_numpy()[order]).astype(np.float32), [str(v) for v in sample["label"].to_numpy()[order]])
 
 
@@ -217,8 +249,7 @@ def _predictor(model: Model | None):
             texts = list(batch["text"])
             lang, score = np.full(len(texts), UNDETERMINED, object), np.zeros(len(texts))
             for at, raw in blocks(texts) if model else ():
-                sums, counts = gram_sums(raw, model.weights)
-                chosen, sure = model.decide(sums / np.maximum(1, counts)[:, None] + model.biases)
+                chosen, sure = model.decide(raw)
                 lang[at : at + len(raw)], score[at : at + len(raw)] = [model.languages[c] for c in chosen], sure
             for i, text in enumerate(texts):
                 if not any(map(str.isalpha, utf8(text).decode("utf-8", "replace"))):

@@ -7,12 +7,13 @@ class's probability in proportion to their counts, with room for words never see
 a proper distribution over all words: P(word) = P(class | state) * P(word | class, state).
 
 Training is truncated backpropagation through time. A seed is trained on the driver from a bounded
-sample; then every task runs over all tokens of all its training documents, ends included, from that
-seed, and the parameters of all tasks are averaged with their token numbers as weights. Training and
+sample (of a repeated doc_id the smallest text); then every task runs over all tokens of all its
+training documents, ends included, from that seed, and the parameters of all tasks are averaged with
+their token numbers as weights. Training and
 scoring carry the state across windows through each whole document.
 
-Work at scale: texts are turned into token ids (two bytes each) once, for training and scoring; counts are merged in each task before they are shuffled. The most frequent words
-(a fixed number) are broadcast as hashes and counts; the other words of each document are joined
+Work at scale: texts are turned into token ids (two bytes each) once, for training and scoring;
+counts are merged in each task before they are shuffled. The most frequent words (a fixed number) are broadcast as hashes and counts; the other words of each document are joined
 with the full table of counts by hash, so the sums are over all words exactly, however many there
 are. Words are known by 64-bit hashes.
 
@@ -49,7 +50,7 @@ WIDTH = STATE = 16
 #: Words whose counts every task knows; 16 bytes each.
 KNOWN = 1 << 18
 #: Documents side by side at most, and tokens that a training or scoring task holds at most (one longer document is held alone).
-LANES, HELD = 512, 1 << 21
+LANES, HELD = 512, 1 << 22
 #: Distinct words that a counting task, and a word table, hold at most (but for one block more).
 COUNTED, TABLED = 250_000, 200_000
 STEPS = 48
@@ -57,6 +58,8 @@ SEED_DOCUMENTS, SEED_WINDOWS, SEED_WORDS = 600, 10, 200
 #: Every window of every training document; a larger number is for tests.
 TRAIN_EVERY = 1
 HELD_OUT_REMAINDER = 1
+#: Tasks' parameters that are added up at a time.
+FAN = 32
 _END = b" "
 _ID = np.dtype("<i2")
 _ROW = np.dtype([("id", "i4"), ("known", "?"), ("base", "f8"), ("inner", "f8"), ("hash", "i8"), ("kind", "i2")])
@@ -176,30 +179,64 @@ def _sigmoid(x: np.ndarray) -> np.ndarray:
 
 
 def advance(p: dict, table: np.ndarray, before: np.ndarray, h: np.ndarray, tape: list | None = None) -> tuple[np.ndarray, np.ndarray]:
-    """(states (T, B, STATE), last state); `before` (T, B) are the tokens before, START resets the state."""
+    """(states (T, B, STATE), last state); `before` (T, B) are the tokens before, START resets the state.
+
+    `tape`, if given, gets what the way back needs: the states that each step began with, gates,
+    candidates, reset states, and which lanes went on.
+    """
     states = np.empty((*before.shape, STATE), np.float32)
     go = (before != START).astype(np.float32)[:, :, None]
+    # The input parts of all steps at once; each step turns its own into gates and candidates in place.
+    gates, candidates = (np.ascontiguousarray(part)[before] for part in (table[:, : 2 * STATE], table[:, 2 * STATE :]))
+    begun, reset = (np.empty_like(states), np.empty_like(states)) if tape is not None else (None, None)
+    half = np.float32(0.5)
     for t in range(len(before)):
-        g = table[before[t]]
         h = h * go[t]
-        rz = _sigmoid(g[:, : 2 * STATE] + h @ p["u"])
-        r, z = rz[:, :STATE], rz[:, STATE:]
-        rh = r * h
-        c = np.tanh(g[:, 2 * STATE :] + rh @ p["uc"])
-        new = h + z * (c - h)
+        rz, c = gates[t], candidates[t]
+        rz += h @ p["u"]
+        rz *= half
+        np.tanh(rz, out=rz)
+        rz *= half
+        rz += half
+        rh = rz[:, :STATE] * h
+        c += rh @ p["uc"]
+        np.tanh(c, out=c)
         if tape is not None:
-            tape.append((h, r, z, c, rh, go[t]))
-        states[t] = h = new
-    return states, h
-
-
-def _softmax(x: np.ndarray, at: np.ndarray) -> tuple[np.ndarray, float]:
-    """(probabilities, in place of x; sum of the normalised entries `at` of the rows)."""
+            begun[t], reset[t] = h, rh
+        new = np.subtract(c, h, out=states[t])
+        new *= rz[:, STATE:]
+        new += h
+        h = new
+    if tape is not None:
+        tape += [begun, gates, candidates, reset, go]
+    return states, h.copy()
+
+
+def _softmax_step(s: np.ndarray, w: np.ndarray, b: np.ndarray, at: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, float]:
+    """Of the summed loss of choosing the sorted `at` by softmax(s @ w + b): gradients of w, b and s, and the loss.
+
+    Probabilities are never written out: dividing by a row's total is left to the narrow side, and
+    what the right choices take off comes from sums over runs of equal choices.
+    """
+    x = s @ w
+    x += b
     own = x[np.arange(len(x)), at]
     np.exp(x, out=x)
     total = x @ np.ones(x.shape[1], x.dtype)
-    x /= total[:, None]
-    return x, float((own - np.log(total)).sum())
+    part = 1 / total
+    wide = np.empty((len(s), s.shape[1] + 1), np.float32)
+    np.multiply(s, part[:, None], out=wide[:, :-1])
+    wide[:, -1] = part
+    grown = wide.T @ x
+    counts = np.bincount(at, minlength=x.shape[1])
+    chosen = np.flatnonzero(counts)
+    grown[-1] -= counts
+    grown[:-1, chosen] -= np.add.reduceat(s, (np.cumsum(counts) - counts)[chosen]).T
+    turned = np.ascontiguousarray(w.T)
+    ds = x @ turned
+    ds *= part[:, None]
+    ds -= turned[at]
+    return grown[:-1], grown[-1], ds, float((np.log(total) - own).sum())
 
 
 def _log_softmax_at(x: np.ndarray, at: np.ndarray) -> np.ndarray:
@@ -242,35 +279,36 @@ def gradients(p: dict, before: np.ndarray, target: np.ndarray, h: np.ndarray) ->
     s, w = flat[real], want[real]
     scale = np.float32(1 / max(1, len(real)))
     group, closed = class_groups(w)
-    d, found = _softmax(s @ p["wc"] + p["bc"], group)
-    loss = -found
-    d[np.arange(len(w)), group] -= 1
-    d *= scale
-    g["wc"], g["bc"] = s.T @ d, d.sum(0)
-    ds = d @ p["wc"].T
+    dw, db, ds, loss = _softmax_step(s, p["wc"], p["bc"], group)
+    g["wc"], g["bc"] = dw * scale, db * scale
     for k, rows in closed:
         part = slice(k * CLASS_WORDS, (k + 1) * CLASS_WORDS)
-        near, own = s[rows], w[rows] - k * CLASS_WORDS
-        d, found = _softmax(near @ p["wo"][part].T + p["bo"][part], own)
-        loss -= found
-        d[np.arange(len(own)), own] -= 1
-        d *= scale
-        g["wo"][part], g["bo"][part] = d.T @ near, d.sum(0)
-        ds[rows] += d @ p["wo"][part]
-    dflat[real] = ds
+        dw, db, near, found = _softmax_step(s[rows], p["wo"][part].T, p["bo"][part], w[rows] - k * CLASS_WORDS)
+        loss += found
+        g["wo"][part], g["bo"][part] = dw.T * scale, db * scale
+        ds[rows] += near
+    dflat[real] = ds * scale
     dstates = dflat.reshape(states.shape)
-    dgates = np.empty((*before.shape, 3 * STATE), np.float32)
+    begun, gates, c, reset, go = tape
+    r, z = gates[:, :, :STATE], gates[:, :, STATE:]
+    # What a step's gradient is multiplied with does not depend on it, so all steps have it at once.
+    to_z, to_c, to_r, stay = (c - begun) * z * (1 - z), z * (1 - c * c), begun * r * (1 - r), 1 - z
+    drz, dc = np.empty_like(gates), np.empty_like(c)
+    back, back_c = np.ascontiguousarray(p["u"].T), np.ascontiguousarray(p["uc"].T)
     dh = np.zeros_like(h)
     for t in range(len(before) - 1, -1, -1):
-        h0, r, z, c, rh, go = tape[t]
-        dh = dh + dstates[t]
-        dz, dc = dh * (c - h0) * z * (1 - z), dh * z * (1 - c * c)
-        drh = dc @ p["uc"].T
-        drz = np.concatenate([drh * h0 * r * (1 - r), dz], axis=1)
-        g["u"] += h0.T @ drz
-        g["uc"] += rh.T @ dc
-        dgates[t, :, : 2 * STATE], dgates[t, :, 2 * STATE :] = drz, dc
-        dh = (dh * (1 - z) + drh * r + drz @ p["u"].T) * go
+        dh += dstates[t]
+        np.multiply(dh, to_c[t], out=dc[t])
+        np.multiply(dh, to_z[t], out=drz[t, :, STATE:])
+        drh = dc[t] @ back_c
+        np.multiply(drh, to_r[t], out=drz[t, :, :STATE])
+        drh *= r[t]
+        dh *= stay[t]
+        dh += drh
+        dh += drz[t] @ back
+        dh *= go[t]
+    g["u"], g["uc"] = begun.reshape(-1, STATE).T @ drz.reshape(-1, 2 * STATE), reset.reshape(-1, STATE).T @ dc.reshape(-1, STATE)
+    dgates = np.concatenate([drz, dc], axis=2)
     dtable = np.zeros_like(table)
     order = np.argsort(before.ravel(), kind="stable")
     tokens, first = np.unique(before.ravel()[order], return_index=True)
@@ -317,7 +355,7 @@ def lanes_of(ids: np.ndarray, ends: np.ndarray, width: int) -> tuple[list[list[i
 def streams(ids: np.ndarray, ends: np.ndarray, width: int) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
     """Windows (tokens before, targets, places of the targets in `ids`), (T, B) each; B only shrinks, missing targets are -1."""
     held, loads = lanes_of(ids, ends, width)
-    place = np.full((len(held), loads.max() if len(loads) else 0), -1, np.int64)
+    place = np.full((len(held), loads.max() if len(loads) else 0), -1, np.int32)
     for k, docs in enumerate(held):
         place[k, : loads[k]] = np.concatenate([np.arange(ends[d], ends[d + 1]) for d in docs])
     first = np.zeros(len(ids) + 1, bool)
@@ -405,19 +443,28 @@ def _local_trainer(p: dict, every: int):
     return run
 
 
-def average(encoded: DataFrame, p: dict, every: int = TRAIN_EVERY) -> dict:
-    """Parameters after one round of local training in every task over the `ids` of its documents, weighted by its tokens."""
+def _added(rows: pd.DataFrame) -> pd.DataFrame:
+    return pd.DataFrame({"name": [rows["name"].iloc[0]], "weight": [rows["weight"].sum()], "v": [np.sum(list(rows["v"]), axis=0)], "slot": [rows["slot"].iloc[0] // FAN]})
+
+
+def average(encoded: DataFrame, p: dict, every: int = TRAIN_EVERY, scratch: Scratch | None = None) -> dict:
+    """Parameters after one round of local training in every task over the `ids` of its documents, weighted by its tokens.
+
+    The tasks' vectors are added up FAN at a time until FAN are left, so no task and not the driver
+    ever holds more of them.
+    """
+    scratch = scratch or Scratch(encoded.sparkSession, "lm")
+    schema = "name string, weight double, v array<double>, slot long"
     parts = map_frames(encoded.select("ids"), _local_trainer(p, every), "name string, weight double, v array<double>", 2 * HELD)
-    spread = parts.select("name", "weight", F.posexplode("v").alias("at", "value"))
-    sums = spread.groupBy("name", "at").agg((F.sum("value") / F.sum("weight")).alias("value")).toPandas()
+    rows = scratch.keep(parts.withColumn("slot", F.spark_partition_id().cast("long")))
+    slots = (rows.agg(F.max("slot")).first()[0] or 0) + 1
+    while slots > FAN:
+        rows = scratch.keep(rows.groupBy("name", F.expr(f"slot div {FAN}")).applyInPandas(_added, schema))
+        slots = -(-slots // FAN)
+    sums = rows.toPandas()
     if not len(sums):
         return p
-    out = {}
-    for name, rows in sums.groupby("name"):
-        flat = np.zeros(p[name].size, np.float32)
-        flat[rows["at"].to_numpy()] = rows["value"].to_numpy()
-        out[name] = flat.reshape(p[name].shape)
-    return out
+    return {name: (np.sum(list(own["v"]), axis=0) / own["weight"].sum()).astype(np.float32).reshape(p[name].shape) for name, own in sums.groupby("name")}
 
 
 # --- scoring ----------------------------------------------------------------------------------
@@ -473,13 +520,13 @@ def _network_scorer(p: dict | None):
         for batch in batches:
             model = batch["inner"].to_numpy(np.float64, copy=True)
             for at, ids, ends in id_blocks(list(batch["ids"])) if p else ():
-                found, width = np.zeros(len(ids)), lanes_for(ends)
+                found, width = np.zeros(len(ids), np.float32), lanes_for(ends)
                 h = np.zeros((width, STATE), np.float32)
                 for before, target, place in streams(ids, ends, width):
                     states, h = advance(p, gates, before, h[: before.shape[1]])
                     real = np.flatnonzero(target.ravel() >= 0)
                     found[place.ravel()[real]] = log_probs(p, states.reshape(-1, STATE)[real], target.ravel()[real]) / ln10
-                model[at : at + len(ends) - 1] += np.add.reduceat(found, ends[:-1])
+                model[at : at + len(ends) - 1] += np.add.reduceat(found, ends[:-1], dtype=np.float64)
             yield batch.drop(columns=["ids", "inner"]).assign(model=model)
 
     return run
@@ -503,8 +550,9 @@ def score(docs: DataFrame, text_col: str = "text", id_col: str = "doc_id", remai
     if vocab.tokens:
         ids = training.select("doc_id").orderBy(F.xxhash64("doc_id"), "doc_id").limit(seed_documents)
         # A bounded number of ids, and of windows of their texts, for the seed alone.
-        seed = map_frames(training.join(F.broadcast(ids.distinct()), "doc_id", "left_semi"), _spread_windows, "doc_id long, start long, text binary").toPandas()
-        model = average(rows.where("doc_id is not null and not held_out"), train_seed(vocab, list(seed.sort_values(["doc_id", "start", "text"], kind="stable")["text"])), every)
+        chosen = training.join(F.broadcast(ids.distinct()), "doc_id", "left_semi").groupBy("doc_id").agg(F.min("text").alias("text"))
+        seed = map_frames(chosen, _spread_windows, "doc_id long, start long, text binary").toPandas()
+        model = average(rows.where("doc_id is not null and not held_out"), train_seed(vocab, list(seed.sort_values(["doc_id", "start", "text"], kind="stable")["text"])), every, scratch)
     # Words that not every task knows: their counts come by a join on the hash.
     rest = rows.select("row_id", F.explode("rest").alias("w")).select("row_id", F.col("w.hash").alias("hash"), F.col("w.kind").alias("kind"), F.col("w.n").alias("times"))
     kinds = F.array(*(F.lit(float(t + 0.5 * (d + 1))) for t, d in zip(vocab.open_tokens, vocab.open_distinct, strict=True)))

@@ -14,7 +14,7 @@ training; scoring is one pass without a shuffle.
 
 Edge cases: a null or empty text pools to zeros and gets the score that the network gives zeros.
 Without labelled rows of both classes every score is the share of label 1 in the sample (0.5
-without any). Repeated rows and repeated or null doc_ids are scored each for itself. An empty table
+without any). A score equal to the cut is predicted 1. Repeated rows and repeated or null doc_ids are scored each for itself. An empty table
 gives an empty result. Other columns are ignored.
 """
 
@@ -197,8 +197,9 @@ def fit(docs: DataFrame, labels: DataFrame, label_col: str = "quality", text_col
     vectors = meaning_vectors(docs, text_col)
     sample = label_sample(labels, label_col, rows)
     held = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
-    # The sample has a bounded number of narrow rows.
-    chosen = map_frames(held.join(F.broadcast(sample), "doc_id"), _pooler(vectors), "doc_id long, label int, x array<float>").toPandas()
+    # The sample has a bounded number of narrow rows; a repeated doc_id enters once, with its smallest text.
+    picked = held.join(F.broadcast(sample), "doc_id").groupBy("doc_id").agg(F.max("label").alias("label"), F.min("text").alias("text"))
+    chosen = map_frames(picked, _pooler(vectors), "doc_id long, label int, x array<float>").toPandas()
     if not len(chosen):
         return vectors, Network()
     chosen = chosen.sort_values("doc_id", kind="stable")

@@ -71,6 +71,22 @@ select d.doc_id, g.keep_id, g.group_size, d.doc_id = g.keep_id as kept, sha256(c
 from documents d join (
   select coalesce(text, '') as text, max(doc_id) as keep_id, count(*) as group_size from documents group by 1) g
 on coalesce(d.text, '') = g.text
+""",
+    "op1_minhash_near_dedup": r"""
+with recursive w as (
+  select row_number() over () as rid, doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') as w
+  from documents),
+s as (
+  select rid, doc_id, list_sort(list_distinct(case when len(w) >= 5 then [array_to_string(w[i:i + 4], ' ') for i in range(1, len(w) - 3)] when len(w) > 0 then [array_to_string(w, ' ')] else [] end)) as s
+  from w),
+node as (select s, row_number() over () as node, min(doc_id) as least, len(s) as n from s where len(s) > 0 and doc_id is not null group by s),
+gram as (select node, n, unnest(s) as g from node),
+pair as (select x.node as a, y.node as b, x.n as na, y.n as nb, count(*) as shared from gram x join gram y on x.g = y.g and x.node <> y.node group by all),
+link as (select a, b from pair where 100 * shared >= 85 * (na + nb - shared)),
+reach as (select node as a, node as b from node union select reach.a, link.b from reach join link on link.a = reach.b),
+least as (select reach.a as node, min(node.least) as component_id from reach join node on node.node = reach.b group by 1)
+select s.doc_id, cast(len(s.s) as bigint) as n_shingles, coalesce(least.component_id, s.doc_id) as component_id, coalesce(least.component_id, s.doc_id) is not distinct from s.doc_id as kept
+from s left join node on node.s = s.s and s.doc_id is not null left join least on least.node = node.node
 """,
     "op8_chat_rotation": chat.ORACLE_SQL,
 }

@@ -1,7 +1,8 @@
 """Toxicity: a bidirectional gated recurrent network with attention pooling, trained in numpy.
 
-Every word enters by a trained hashed word vector, its own label log-odds, and the log-odds of its
-character n-grams (framed, so that beginnings and ends count). A text is read in overlapping windows
+Every word enters by a trained hashed word vector, a trained character vector (the mean of the vectors
+of its hashed character n-grams, framed, so that beginnings and ends count), its own label log-odds,
+and the log-odds of its n-grams. A text is read in overlapping windows
 that cover it whole; in each window a forward and a backward gated recurrent unit run over the
 words, attention pools their states, and a logit comes out. The document's logit is that of its
 worst window, calibrated on rows of the sample together with the number of windows.
@@ -17,8 +18,8 @@ run through the network in batches.
 
 Edge cases: a null or empty text, or one without words, has no window and the score of the lowest
 logit seen by the calibration. Without labelled rows of both classes every score is the share of
-label 1 in the sample (0 without any). Repeated rows and repeated or null doc_ids are scored each
-for itself. An empty table gives an empty result; `reject` carries all other columns.
+label 1 in the sample (0 without any). A score equal to the cut is predicted
+1. Repeated rows and repeated or null doc_ids are scored each for itself. An empty table gives an empty result; `reject` carries all other columns.
 """
 
 from __future__ import annotations
@@ -44,6 +45,10 @@ WORD_BINS = 1 << 16
 #: The upper 20 bits of an n-gram's hash.
 GRAM_BINS = 1 << 20
 GRAMS = (3, 4, 5, 6)
+#: Bins and width of the trained n-gram vectors, and the orders that have them (the first so many of GRAMS).
+CHAR_BINS, CHAR_WIDTH, CHAR_ORDERS = 1 << 15, 4, 2
+#: Words whose inputs are made together.
+CHUNK_WORDS = 20_000
 #: About so many labelled rows of each class, and so many windows of each, train the network.
 ROWS_PER_CLASS = 1200
 #: Training windows of one text where all windows of all sampled texts are more than so many in sum; else all.
@@ -88,10 +93,40 @@ def log_odds(toxic: np.ndarray, clean: np.ndarray, share: float, weight: float =
     return np.log((sure + weight * share) / (clean + weight * (1 - share))) - np.log(share / (1 - share))
 
 
-def inputs(words: list[bytes], word_odds: np.ndarray, gram_odds: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+class CharGrams:
+    """The trained n-grams of each word: those that enough training documents have."""
+
+    def __init__(self, grams: np.ndarray, ends: np.ndarray, common: np.ndarray):
+        own = grams[:, :CHAR_ORDERS]
+        held = (own >= 0) & common[own]
+        self.flat = (own[held] % CHAR_BINS).astype(np.uint16)
+        self.ends = np.concatenate([[0], np.cumsum(np.add.reduceat(held.sum(1), ends[:-1]))]) if len(ends) > 1 else np.zeros(1, np.int64)
+
+    def of(self, words: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """(bins of all n-grams of `words`, place in `words` of each, number of each word)."""
+        sizes = self.ends[words + 1] - self.ends[words]
+        at = np.repeat(self.ends[words] - (np.cumsum(sizes) - sizes), sizes) + np.arange(sizes.sum())
+        return self.flat[at].astype(np.int64), np.repeat(np.arange(len(words)), sizes), sizes
+
+    def vectors(self, table: np.ndarray, words: np.ndarray) -> np.ndarray:
+        """Mean n-gram vector of each of `words`; zeros without n-grams."""
+        index, _, sizes = self.of(words)
+        out, held = np.zeros((len(words), table.shape[1]), np.float32), sizes > 0
+        if len(index):
+            out[held] = np.add.reduceat(table[index], (np.cumsum(sizes) - sizes)[held]) / sizes[held, None]
+        return out
+
+    def spread(self, pull: np.ndarray, words: np.ndarray) -> np.ndarray:
+        """Gradient of the n-gram vectors from those of the means of `words`."""
+        index, owner, sizes = self.of(words)
+        share = pull / np.maximum(1, sizes)[:, None]
+        return np.stack([np.bincount(index, weights=share[owner, k], minlength=CHAR_BINS) for k in range(pull.shape[1])], axis=1).astype(np.float32)
+
+
+def inputs(words: list[bytes], word_odds: np.ndarray, gram_odds: np.ndarray, indexed: tuple[np.ndarray, np.ndarray] | None = None) -> tuple[np.ndarray, np.ndarray]:
     """(bins of the words, their fixed inputs: own log-odds, greatest and mean log-odds of their n-grams)."""
     bins = word_bins(words)
-    grams, ends = gram_index(words)
+    grams, ends = indexed or gram_index(words)
     odds = np.append(gram_odds, np.float32(0))[grams]
     held = grams >= 0
     top = np.where(held, odds, np.float32(-9)).max(1)
@@ -130,6 +165,8 @@ class Network:
     base: float = 0.0
     word_odds: np.ndarray | None = None
     gram_odds: np.ndarray | None = None
+    #: Which n-grams have trained vectors; with it `p` has "chars" (the vectors) and "wg" (their weights).
+    common: np.ndarray | None = None
     p: dict[str, np.ndarray] = field(default_factory=dict)
     #: Calibrated logit = a * worst logit + b + c * log(windows).
     calibration: tuple[float, float, float] = (1.0, 0.0, 0.0)
@@ -137,9 +174,16 @@ class Network:
 
     def project(self, words: list[bytes]) -> np.ndarray:
         """Input parts of both units for each word."""
-        bins, fixed = inputs(words, self.word_odds, self.gram_odds)
-        x = np.concatenate([fixed, self.p["words"][bins]], axis=1)
-        return (x @ self.p["w"] + self.p["b"]).astype(np.float32)
+        out = np.empty((len(words), len(self.p["b"])), np.float32)
+        for at in range(0, len(words), CHUNK_WORDS):
+            part = words[at : at + CHUNK_WORDS]
+            indexed = gram_index(part)
+            bins, fixed = inputs(part, self.word_odds, self.gram_odds, indexed)
+            own = np.concatenate([fixed, self.p["words"][bins]], axis=1) @ self.p["w"] + self.p["b"]
+            if self.common is not None:
+                own += CharGrams(*indexed, self.common).vectors(self.p["chars"], np.arange(len(part))) @ self.p["wg"]
+            out[at : at + len(part)] = own
+        return out
 
     def logits(self, projected: np.ndarray, mask: np.ndarray) -> np.ndarray:
         """Logits of windows: `projected` is (T, B, 6 * STATE), `mask` (T, B, 1)."""
@@ -221,10 +265,16 @@ def _back_unit(dstates: np.ndarray, tape: list, u: np.ndarray, uc: np.ndarray, m
     return dgates, du, duc
 
 
-def _step(net: Network, x: np.ndarray, bins: np.ndarray, mask: np.ndarray, y: np.ndarray, weigh: np.ndarray) -> dict[str, np.ndarray]:
-    """Gradients of the weighted logistic loss of a batch: `x` (T, B, inputs), `bins` (T, B)."""
+def _step(net: Network, x: np.ndarray, bins: np.ndarray, mask: np.ndarray, y: np.ndarray, weigh: np.ndarray, chars: np.ndarray | None = None) -> dict[str, np.ndarray]:
+    """Gradients of the weighted logistic loss of a batch: `x` (T, B, inputs), `bins` (T, B).
+
+    With `chars` (T, B, CHAR_WIDTH), the words' character vectors, also that of "wg" and, as "chars",
+    that of the vectors themselves.
+    """
     p, k = net.p, 3 * STATE
     gates = x @ p["w"] + p["b"]
+    if chars is not None:
+        gates = gates + chars @ p["wg"]
     ahead, tape0 = run_unit(gates[:, :, :k], p["u0"], p["c0"], mask, keep=True)
     turned, tape1 = run_unit(gates[::-1, :, k:], p["u1"], p["c1"], mask[::-1], keep=True)
     both = np.concatenate([ahead, turned[::-1]], axis=2)
@@ -243,7 +293,8 @@ def _step(net: Network, x: np.ndarray, bins: np.ndarray, mask: np.ndarray, y: np
     flat = dgates.reshape(-1, dgates.shape[2])
     dwords = np.zeros_like(p["words"])
     np.add.at(dwords, bins.ravel(), (flat @ p["w"].T)[:, 3:])
-    return {"w": x.reshape(-1, x.shape[2]).T @ flat, "b": flat.sum(0), "u0": du0, "c0": dc0, "u1": du1, "c1": dc1, "att": np.einsum("tb,tbs->s", dheat, both), "out": pooled.T @ pull, "bias": np.array([pull.sum()], np.float32), "words": dwords}
+    more = {} if chars is None else {"wg": chars.reshape(-1, chars.shape[2]).T @ flat, "chars": (flat @ p["wg"].T).reshape(chars.shape)}
+    return more | {"w": x.reshape(-1, x.shape[2]).T @ flat, "b": flat.sum(0), "u0": du0, "c0": dc0, "u1": du1, "c1": dc1, "att": np.einsum("tb,tbs->s", dheat, both), "out": pooled.T @ pull, "bias": np.array([pull.sum()], np.float32), "words": dwords}
 
 
 def _counts(docs: list[np.ndarray], bins: int) -> np.ndarray:
@@ -272,6 +323,8 @@ def train(sample: pd.DataFrame, epochs: int = 10, batch: int = 128, rate: float
     count = {(kind, y): _counts([d for d, t in zip(of, truth, strict=True) if t == y], size) for kind, of, size in (("w", word_docs, WORD_BINS), ("g", gram_docs, GRAM_BINS)) for y in (0, 1)}
     net.word_odds = log_odds(count["w", 1], count["w", 0], share).astype(np.float32)
     net.gram_odds = log_odds(count["g", 1], count["g", 0], share).astype(np.float32)
+    net.common = count["g", 0] + count["g", 1] >= COMMON
+    char_grams = CharGrams(grams, ends, net.common)
     del gram_docs, grams
     # A training document sees the counts without itself.
     less = {y: [log_odds(np.maximum(0, count[k, 1] - y), np.maximum(0, count[k, 0] - (1 - y)), share).astype(np.float32) for k in ("w", "g")] for y in (0, 1)}
@@ -285,6 +338,7 @@ def train(sample: pd.DataFrame, epochs: int = 10, batch: int = 128, rate: float
     init = lambda *s: rng.normal(0, 1 / np.sqrt(s[0]), s).astype(np.float32)
     net.p = {"words": rng.normal(0, 0.05, (WORD_BINS, WORD_WIDTH)).astype(np.float32), "w": init(3 + WORD_WIDTH, 6 * STATE), "b": np.zeros(6 * STATE, np.float32), "att": init(2 * STATE), "out": init(2 * STATE), "bias": np.zeros(1, np.float32)}
     net.p |= {f"u{d}": init(STATE, 2 * STATE) for d in (0, 1)} | {f"c{d}": init(STATE, STATE) for d in (0, 1)}
+    net.p |= {"chars": rng.normal(0, 0.05, (CHAR_BINS, CHAR_WIDTH)).astype(np.float32), "wg": init(CHAR_WIDTH, 6 * STATE)}
     # Words of fewer training documents have no vector of their own, so rare words cannot be learnt by heart.
     common = count["w", 0] + count["w", 1] >= COMMON
     net.p["words"][~common] = 0
@@ -292,10 +346,11 @@ def train(sample: pd.DataFrame, epochs: int = 10, batch: int = 128, rate: float
 
     def batch_logits() -> np.ndarray:
         out = np.empty(size, np.float32)
+        known = np.concatenate([char_grams.vectors(net.p["chars"], np.arange(at, min(len(words), at + CHUNK_WORDS))) for at in range(0, len(words), CHUNK_WORDS)])
         for at in range(0, size, BATCH):
             part = slice(at, at + BATCH)
             full = np.concatenate([x[:, part], net.p["words"][bins[ids[:, part]]]], axis=2)
-            out[part] = net.logits(full @ net.p["w"] + net.p["b"], mask[:, part])
+            out[part] = net.logits(full @ net.p["w"] + net.p["b"] + known[ids[:, part]] @ net.p["wg"], mask[:, part])
         return out
 
     state: dict = {}
@@ -312,8 +367,13 @@ def train(sample: pd.DataFrame, epochs: int = 10, batch: int = 128, rate: float
             b = bins[ids[:, rows]]
             seen_now = (rng.random(b.shape) > DROPPED).astype(np.float32)[:, :, None]
             full = np.concatenate([x[:, rows], net.p["words"][b] * seen_now], axis=2).astype(np.float32)
-            grads = _step(net, full, b, mask[:, rows], labels[rows], weigh[rows])
+            own, place = np.unique(ids[:, rows], return_inverse=True)
+            place = place.reshape(b.shape)
+            kept_now = (rng.random(b.shape) > DROPPED).astype(np.float32)[:, :, None]
+            grads = _step(net, full, b, mask[:, rows], labels[rows], weigh[rows], char_grams.vectors(net.p["chars"], own)[place] * kept_now)
             grads["words"][~common] = 0
+            pull = grads["chars"] * kept_now
+            grads["chars"] = char_grams.spread(np.stack([np.bincount(place.ravel(), weights=pull[:, :, k].ravel(), minlength=len(own)) for k in range(CHAR_WIDTH)], axis=1), own)
             _adam(net.p, grads, state, rate * (1 - epoch / (epochs + 1)))
         worst = batch_logits()
     top = np.array([worst[w].max() for w in of_doc])
@@ -379,8 +439,8 @@ def fit(docs: DataFrame, labels: DataFrame, label_col: str = "toxic", text_col:
     """Trains on a bounded sample of labelled documents outside the held-out fold."""
     sample = label_sample(labels, label_col, rows)
     held = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
-    # The sample has a bounded number of narrow rows.
-    chosen = held.join(F.broadcast(sample), "doc_id")
+    # The sample has a bounded number of narrow rows; a repeated doc_id enters once, with its smallest text.
+    chosen = held.join(F.broadcast(sample), "doc_id").groupBy("doc_id").agg(F.max("label").alias("label"), F.min("text").alias("text"))
     most = windows_per_row([r["n"] for r in map_frames(chosen.select("text"), _window_numbers, "n long").collect()])
     cut = map_frames(chosen, lambda frames: _windows(frames, most), "doc_id long, label int, start long, words binary").toPandas()
     return train(cut.sort_values(["doc_id", "start", "words"], kind="stable").reset_index(drop=True))
