@@ -38,7 +38,6 @@ other columns.
 
 from __future__ import annotations
 
-import math
 from collections.abc import Iterator
 
 import numpy as np
@@ -226,24 +225,18 @@ def link_nodes(posts: DataFrame, sets: DataFrame, scratch: Scratch, percent: int
 def _long_lists(long: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     """Verified links (a, b) that join the components of each long list.
 
-    A list's nodes are dealt by the size of their sets into bands, so that similar sets lie in one
-    band or in two adjacent ones, and a band into blocks of bounded size. The nodes outside the list's
-    main component meet all nodes of their own band and the two beside it, block by block; a block's
+    A list's nodes are dealt by a hash into blocks of bounded size, by their number and by their
+    shingles. The nodes outside the list's main component meet all its nodes block by block; a block's
     task holds the sets of two blocks and gives back no more links than it has nodes.
     """
-    step = math.log(100 / percent) * 1.0001 if percent < 100 else 1e-9
-    size = F.size("shingles")
-    rows = long.join(sets.select("node", "shingles"), "node").withColumn("band", F.floor(F.log(size) / step))
-    shape = rows.groupBy("key", "band").agg(F.greatest(F.ceil(F.count("*") / BLOCK), F.ceil(F.sum(size) / BLOCK_SHINGLES)).cast("long").alias("parts"))
-    rows = rows.join(shape, ["key", "band"]).withColumn("part", F.pmod(F.xxhash64("node", F.lit("block")), F.col("parts")))
-    asks = rows.where("root <> main").withColumnsRenamed({"band": "ask_band", "part": "ask_part"}).drop("parts")
-    beside = F.explode(F.sequence(F.col("ask_band") - 1, F.col("ask_band") + 1)).alias("band")
-    turns = asks.select("key", "ask_band", "ask_part").distinct().select("*", beside)
-    block = ["key", "ask_band", "ask_part", "band", "part"]
-    each = asks.select("*", beside).join(shape, ["key", "band"]).withColumn("part", F.explode(F.sequence(F.lit(0).cast("long"), F.col("parts") - 1)))
-    held = ["node", "root", "main", "shingles"]
-    met = rows.join(turns, ["key", "band"]).select(*block, F.lit(False).alias("asks"), *held)
-    return each.select(*block, F.lit(True).alias("asks"), *held).unionByName(met).groupBy(*block).applyInPandas(_block(percent), "a long, b long")
+    rows = long.join(sets.select("node", "shingles"), "node")
+    shape = rows.groupBy("key").agg(F.greatest(F.ceil(F.count("*") / BLOCK), F.ceil(F.sum(F.size("shingles")) / BLOCK_SHINGLES)).cast("long").alias("parts"))
+    rows = rows.join(shape, "key").withColumn("part", F.pmod(F.xxhash64("node", F.lit("block")), F.col("parts")))
+    asks = rows.where("root <> main")
+    each = asks.select("key", F.col("part").alias("ask_part"), F.explode(F.sequence(F.lit(0).cast("long"), F.col("parts") - 1)).alias("part"), F.lit(True).alias("asks"), "node", "root", "main", "shingles")
+    turns = asks.select("key", F.col("part").alias("ask_part")).distinct()
+    met = rows.join(turns, "key").select("key", "ask_part", "part", F.lit(False).alias("asks"), "node", "root", "main", "shingles")
+    return each.unionByName(met).groupBy("key", "ask_part", "part").applyInPandas(_block(percent), "a long, b long")
 
 
 def _block(percent: int):

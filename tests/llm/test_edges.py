@@ -203,7 +203,7 @@ def test_toxicity_character_vectors_have_right_gradients():
     assert (spread * bump).sum() == pytest.approx(((char.vectors(table + bump, every) - got) * pull).sum(), rel=1e-2, abs=1e-4)
 
 
-def test_long_lists_meet_by_size_bands(spark, monkeypatch):
+def test_long_lists_meet_in_blocks_of_bounded_shingles(spark, monkeypatch):
     from test_dedup import compare, near_copies
 
     monkeypatch.setattr(near_dedup, "CHUNK", 4)
