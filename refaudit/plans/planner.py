@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from refaudit.operators.evidence import GROUP_FIRST, JOIN_FIRST, KEY, STATUS, Evidence
 from refaudit.operators.model import StarQuery
 
-#: Costs of one row, fitted to the benchmark: a probe of a broadcast table, a row put into few or into
+#: Costs of one row, set by hand from benchmark figures on one machine: a probe of a broadcast table, a row put into few or into
 #: many groups, a byte through a shuffle, and a further stage.
 PROBE, AGG_FEW, AGG_MANY, BYTE, STAGE = 1.0, 1.0, 2.5, 0.03, 60_000.0
 #: Groups up to which a task's table stays in its caches.
